@@ -28,5 +28,17 @@ def op6_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack(_read(spark, sf_dir, "documents"))
 
 
-QUERIES = {"op1_mixing": op1_mixing, "op5_sharding": op5_sharding, "op6_packing": op6_packing}
+def op9_exact_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .vectors import exact_search
+
+    return exact_search(_read(spark, sf_dir, "embeddings"))
+
+
+def op10_nearest(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .vectors import approximate_search
+
+    return approximate_search(_read(spark, sf_dir, "embeddings"))
+
+
+QUERIES = {"op1_mixing": op1_mixing, "op5_sharding": op5_sharding, "op6_packing": op6_packing, "op9_exact_top_k": op9_exact_top_k, "op10_nearest": op10_nearest}
 ORACLE: dict[str, str] = {}
