@@ -28,6 +28,18 @@ def op6_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack(_read(spark, sf_dir, "documents"))
 
 
+def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .toxicity import score_toxicity
+
+    return score_toxicity(_read(spark, sf_dir, "documents"), _read(spark, sf_dir, "labels"))
+
+
+def op8_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .quality import score_quality
+
+    return score_quality(_read(spark, sf_dir, "documents"), _read(spark, sf_dir, "labels"))
+
+
 def op9_exact_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .vectors import exact_search
 
@@ -40,5 +52,5 @@ def op10_nearest(spark: SparkSession, sf_dir: str) -> DataFrame:
     return approximate_search(_read(spark, sf_dir, "embeddings"))
 
 
-QUERIES = {"op1_mixing": op1_mixing, "op5_sharding": op5_sharding, "op6_packing": op6_packing, "op9_exact_top_k": op9_exact_top_k, "op10_nearest": op10_nearest}
+QUERIES = {"op1_mixing": op1_mixing, "op5_sharding": op5_sharding, "op6_packing": op6_packing, "op7_toxicity": op7_toxicity, "op8_quality": op8_quality, "op9_exact_top_k": op9_exact_top_k, "op10_nearest": op10_nearest}
 ORACLE: dict[str, str] = {}
