@@ -16,6 +16,12 @@ def op1_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mix(_read(spark, sf_dir, "documents")).withColumn("taken", F.col("copies") * F.col("size")).select("doc_id", "size", "source_size", "target", "taken")
 
 
+def op4_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .jaccard import near_duplicates
+
+    return near_duplicates(_read(spark, sf_dir, "documents")).select("doc_id", "n_shingles", "component_id")
+
+
 def op5_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .sharding import shard_documents
 
@@ -52,5 +58,5 @@ def op10_nearest(spark: SparkSession, sf_dir: str) -> DataFrame:
     return approximate_search(_read(spark, sf_dir, "embeddings"))
 
 
-QUERIES = {"op1_mixing": op1_mixing, "op5_sharding": op5_sharding, "op6_packing": op6_packing, "op7_toxicity": op7_toxicity, "op8_quality": op8_quality, "op9_exact_top_k": op9_exact_top_k, "op10_nearest": op10_nearest}
+QUERIES = {"op1_mixing": op1_mixing, "op4_jaccard_join": op4_jaccard_join, "op5_sharding": op5_sharding, "op6_packing": op6_packing, "op7_toxicity": op7_toxicity, "op8_quality": op8_quality, "op9_exact_top_k": op9_exact_top_k, "op10_nearest": op10_nearest}
 ORACLE: dict[str, str] = {}

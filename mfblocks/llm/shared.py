@@ -47,19 +47,20 @@ BLOCK = 1 << 13
 
 
 def _merged(df: DataFrame, cells: int, how: str, dtype: str) -> np.ndarray:
-    """df: rows (block, cells) of deflated partial arrays. Adds or ORs them block by block on the executors."""
+    """df: rows (block, cells) of deflated partial arrays. Adds (in 64 bits) or ORs them block by block on the executors."""
+    wide = "int64" if how == "add" else dtype
 
     def merge(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total = None
         for batch in batches:
             for x in batch.column("cells").to_pylist():
                 part = np.frombuffer(zlib.decompress(x), dtype=dtype)
-                total = part.copy() if total is None else (total + part if how == "add" else total | part)
+                total = part.astype(wide) if total is None else (total + part if how == "add" else total | part)
         yield pa.RecordBatch.from_pydict({"block": pa.array([key[0].as_py()], pa.int32()), "cells": pa.array([total.tobytes()], pa.binary())})
 
-    out = np.zeros(cells, dtype)
+    out = np.zeros(cells, wide)
     for row in df.groupBy("block").applyInArrow(merge, "block int, cells binary").toLocalIterator():
-        part = np.frombuffer(row.cells, dtype=dtype)
+        part = np.frombuffer(row.cells, dtype=wide)
         out[row.block * BLOCK : row.block * BLOCK + len(part)] = part
     return out
 
@@ -75,7 +76,7 @@ def blocks_of(array: np.ndarray) -> pa.RecordBatch:
     return pa.RecordBatch.from_pydict({"block": pa.array(ids, pa.int32()), "cells": pa.array(cells, pa.binary())})
 
 
-def add_blocks(df: DataFrame, cells: int, dtype: str = "int64") -> np.ndarray:
+def add_blocks(df: DataFrame, cells: int, dtype: str) -> np.ndarray:
     return _merged(df, cells, "add", dtype)
 
 

@@ -116,7 +116,7 @@ def shingle_sets(data: np.ndarray, at: np.ndarray, width: int = 5) -> tuple[np.n
     n = len(hashes)
     total = np.zeros(n, _U)
     for t in range(width):
-        total[: n - t] += hashes[t:] * powers(width)[0][t + 1] if t else hashes * powers(width)[0][1]
+        total[: max(0, n - t)] += hashes[t:] * powers(width)[0][t + 1]
     total = mix(total)
     full = np.maximum(count - width + 1, 0)
     out, sizes = [], np.zeros(len(count) + 1, np.int64)
@@ -125,10 +125,8 @@ def shingle_sets(data: np.ndarray, at: np.ndarray, width: int = 5) -> tuple[np.n
         if full[i]:
             s = np.unique(total[a : a + full[i]])
         else:
-            part = np.zeros(1, _U)
-            for t in range(count[i]):
-                part += hashes[a + t] * powers(width)[0][t + 1]
-            s = mix(part + _U(int(count[i])))
+            c = int(count[i])
+            s = mix(np.sum(hashes[a : a + c] * powers(width)[0][1 : c + 1], keepdims=True) + _U(c))
         out.append(s)
         sizes[i + 1] = len(s)
     return (np.concatenate(out) if out else np.zeros(0, _U)), np.cumsum(sizes)
