@@ -16,6 +16,12 @@ def op1_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mix(_read(spark, sf_dir, "documents")).withColumn("taken", F.col("copies") * F.col("size")).select("doc_id", "size", "source_size", "target", "taken")
 
 
+def op2_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .suffix import repeated_bytes
+
+    return repeated_bytes(_read(spark, sf_dir, "documents"))
+
+
 def op4_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .jaccard import near_duplicates
 
@@ -58,5 +64,5 @@ def op10_nearest(spark: SparkSession, sf_dir: str) -> DataFrame:
     return approximate_search(_read(spark, sf_dir, "embeddings"))
 
 
-QUERIES = {"op1_mixing": op1_mixing, "op4_jaccard_join": op4_jaccard_join, "op5_sharding": op5_sharding, "op6_packing": op6_packing, "op7_toxicity": op7_toxicity, "op8_quality": op8_quality, "op9_exact_top_k": op9_exact_top_k, "op10_nearest": op10_nearest}
+QUERIES = {"op1_mixing": op1_mixing, "op2_suffix_dedup": op2_suffix_dedup, "op4_jaccard_join": op4_jaccard_join, "op5_sharding": op5_sharding, "op6_packing": op6_packing, "op7_toxicity": op7_toxicity, "op8_quality": op8_quality, "op9_exact_top_k": op9_exact_top_k, "op10_nearest": op10_nearest}
 ORACLE: dict[str, str] = {}
