@@ -337,3 +337,39 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     linked = slim.where("n > 0 and doc_id is not null").join(labels, "key").select("doc_id", "n", "component_id", "key")
     alone = slim.where("n = 0 or doc_id is null").select("doc_id", "n", F.col("doc_id").alias("component_id"), "key")
     return linked.unionAll(alone).select("doc_id", F.col("n").alias("n_shingles"), "component_id", F.col("key").alias("class_id"))
+
+
+def one_of_each_group(docs: DataFrame) -> DataFrame:
+    """The rows of docs without all but one of each group of near copies: the one with the least doc_id.
+
+    Rows that are linked with nothing stay, those without words or doc_id too. Of rows that repeat
+    doc_id and words one stays. Only documents that something was decided about are moved.
+    """
+    found = keep(near_duplicates(docs), "jaccard-groups")
+    decided = found.where("class_id <> 0 and doc_id is not null").groupBy("doc_id", "class_id").agg(F.count("*").alias("n"), F.min("component_id").alias("component"))
+    decided = keep(decided.where("n > 1 or component <> doc_id").select(F.col("doc_id").alias("_doc"), F.col("class_id").alias("_of"), "component"), "jaccard-decided")
+    shared = docs.sparkSession.sparkContext.broadcast(bitmap(decided, "_doc"))
+    key = docs.withColumn("_id", F.col("doc_id").cast("long"))
+
+    def split(touched: bool):
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                ids = batch.column("_id")
+                there = has_bits(shared.value, ids.fill_null(0).to_numpy()) & ids.is_valid().to_numpy(zero_copy_only=False)
+                part = batch.filter(pa.array(there == touched))
+                if not touched:
+                    yield part
+                    continue
+                for lo, hi, data, at in chunks(part.column("text")):
+                    some = part.slice(lo, hi - lo)
+                    yield pa.RecordBatch.from_arrays([*some.columns, pa.array(_set_key(*shingle_sets(data, at, WORDS)))], [*some.schema.names, "_class"])
+
+        return run
+
+    fields = key.schema.fields
+    ddl = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in fields)
+    rest = key.mapInArrow(split(False), ddl)
+    touched = key.mapInArrow(split(True), ddl + ", _class long").join(decided, (F.col("_id") == F.col("_doc")) & (F.col("_class") == F.col("_of")), "left")
+    stays = touched.where("component is null").select(*docs.columns)
+    first = touched.where("component = _id").dropDuplicates(["_id", "_class"]).select(*docs.columns)
+    return rest.select(*docs.columns).unionAll(stays).unionAll(first)

@@ -194,6 +194,14 @@ def train(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS) -> tuple[
     return lexicon, model, weights
 
 
+def _scores(data: np.ndarray, at: np.ndarray, weights: np.ndarray) -> np.ndarray:
+    place, row = _places(data, at)
+    some = weights[place] != 0
+    place, row = distinct(place[some], row[some])
+    total = weights[1 << BITS] + np.bincount(row, weights[place], len(at) - 1)
+    return 1 / (1 + np.exp(-np.clip(total, -35, 35)))
+
+
 def score_toxicity(docs: DataFrame, labels: DataFrame, threshold: float = 0.5, rows: int = SAMPLE_ROWS) -> DataFrame:
     """(doc_id, held_out, score, predicted) for every row; a text without words scores by the constant.
 
@@ -201,14 +209,19 @@ def score_toxicity(docs: DataFrame, labels: DataFrame, threshold: float = 0.5, r
     is left of the model decides.
     """
     weights = train(docs, labels, rows)[2]
-
-    def run(data: np.ndarray, at: np.ndarray) -> list[np.ndarray]:
-        place, row = _places(data, at)
-        some = weights[place] != 0
-        place, row = distinct(place[some], row[some])
-        total = weights[1 << BITS] + np.bincount(row, weights[place], len(at) - 1)
-        return [1 / (1 + np.exp(-np.clip(total, -35, 35)))]
-
     kind = docs.schema["doc_id"].dataType.simpleString()
-    scored = docs.select("doc_id", "text").mapInArrow(texts(run, ["doc_id"], ["score"]), f"doc_id {kind}, score double")
+    run = texts(lambda data, at: [_scores(data, at, weights)], ["doc_id"], ["score"])
+    scored = docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, score double")
     return scored.select("doc_id", held_out().alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
+
+
+def without_toxic(docs: DataFrame, labels: DataFrame, threshold: float = 0.5, rows: int = SAMPLE_ROWS) -> DataFrame:
+    """The rows of docs that score below the threshold; they are filtered where they are read."""
+    weights = train(docs, labels, rows)[2]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for lo, hi, data, at in chunks(batch.column("text")):
+                yield batch.slice(lo, hi - lo).filter(pa.array(_scores(data, at, weights) < threshold))
+
+    return docs.mapInArrow(run, docs.schema)
