@@ -2,5 +2,7 @@
 
 from __future__ import annotations
 
-QUERIES: dict = {}
-ORACLE: dict[str, str] = {}
+from .queries import core  # noqa: F401  each module registers its queries
+from .queries.base import ORACLE, QUERIES
+
+__all__ = ["ORACLE", "QUERIES"]
