@@ -23,54 +23,43 @@ def with_fallback(model: FactorModel, pairs: DataFrame, train: DataFrame) -> Dat
     return model.predict(plain).withColumn("score", F.coalesce(F.nanvl("score", F.lit(None).cast("double")), "_mean")).drop("_mean")
 
 
-def recommend(users: DataFrame, items: DataFrame, k: int, seen: DataFrame | None = None) -> DataFrame:
-    """(user, rank, item, score): the k best items of every user, pairs in ``seen`` left out.
+def _packs(factors: DataFrame, name: str) -> DataFrame:
+    """Rows (<name>ids, <name>f, <name>more) of at most BLOCK ids each."""
 
-    Item factors come in packs of bounded size; each user block meets each pack in one matrix
-    product, of which only its best k leave, so that no list of all pairs is ever made.
-    """
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for lo in range(0, len(batch), BLOCK):
+                part = batch.slice(lo, BLOCK)
+                data = [part.column("id").to_numpy().astype("<i8"), part.column("f").flatten().to_numpy().astype("<f8"), part.column("more").to_numpy().astype("<i8")]
+                yield pa.RecordBatch.from_arrays([pa.array([x.tobytes()]) for x in data], [f"{name}ids", f"{name}f", f"{name}more"])
 
-    def pack(name: str):
-        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for batch in batches:
-                for lo in range(0, len(batch), BLOCK):
-                    part = batch.slice(lo, BLOCK)
-                    f = part.column("f").flatten().to_numpy().astype("<f8")
-                    yield pa.RecordBatch.from_arrays([pa.array([part.column("id").to_numpy().astype("<i8").tobytes()]), pa.array([f.tobytes()])], [f"{name}ids", f"{name}f"])
+    return factors.select("id", "f", "more").mapInArrow(run, f"{name}ids binary, {name}f binary, {name}more binary")
 
-        return run
 
-    seen_by = None
-    if seen is not None:
-        seen_by = seen.groupBy("user").agg(F.collect_set("item").alias("seen"))  # a user's own items
-        users = users.join(seen_by.withColumnRenamed("user", "id"), "id", "left")
-    # a pack holds BLOCK rows; every user must meet every item, block by block
-    packs = items.select("id", "f").mapInArrow(pack("i"), "iids binary, if binary")
+def recommend(users: DataFrame, items: DataFrame, k: int, seen: DataFrame | None = None) -> DataFrame:
+    """(user, rank, item, score): the k best items of every user, pairs in ``seen`` left out.
+
+    Both sides come in packs of bounded size, and each pair of packs meets in one matrix product, of
+    which only a user's best leave: k, and as many more as the user has seen.
+    """
+    degree = seen.groupBy(F.col("user").alias("id")).agg(F.count("*").alias("more")) if seen is not None else None
+    left = users.join(degree, "id", "left").withColumn("more", F.coalesce("more", F.lit(0)).cast("long")) if seen is not None else users.withColumn("more", F.lit(0).cast("long"))
 
     def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            uid = batch.column("id").to_numpy()
-            u = batch.column("f").flatten().to_numpy().astype(np.float64).reshape(len(uid), -1)
-            hide = batch.column("seen").to_pylist() if "seen" in batch.schema.names else [None] * len(uid)
-            raw = batch.column("iids").to_pylist()
-            for start in np.unique(np.array([hash(x) for x in raw])):
-                rows = [i for i, x in enumerate(raw) if hash(x) == start]
-                iid = np.frombuffer(raw[rows[0]], "<i8")
-                v = np.frombuffer(batch.column("if")[rows[0]].as_py(), "<f8").reshape(len(iid), -1)
-                score = u[rows] @ v.T
-                out_u, out_i, out_s = [], [], []
-                for j, r in enumerate(rows):
-                    s = score[j]
-                    if hide[r]:
-                        s = np.where(np.isin(iid, hide[r]), -np.inf, s)
-                    best = np.lexsort((iid, -s))[:k]
-                    best = best[s[best] > -np.inf]
-                    out_u += [int(uid[r])] * len(best)
-                    out_i += iid[best].tolist()
-                    out_s += s[best].tolist()
-                yield pa.RecordBatch.from_arrays([pa.array(out_u, pa.int64()), pa.array(out_i, pa.int64()), pa.array(out_s, pa.float64())], ["user", "item", "score"])
-
-    scored = users.select("id", "f", *(["seen"] if seen is not None else [])).crossJoin(packs).mapInArrow(meet, "user long, item long, score double")
+            for i in range(len(batch)):
+                row = {c: np.frombuffer(batch.column(c)[i].as_py(), "<f8" if c.endswith("f") else "<i8") for c in batch.schema.names}
+                score = row["uf"].reshape(len(row["uids"]), -1) @ row["if"].reshape(len(row["iids"]), -1).T
+                for lo in range(0, len(score), 256):
+                    best = [np.lexsort((row["iids"], -s))[: k + m] for s, m in zip(score[lo : lo + 256], row["umore"][lo : lo + 256].tolist(), strict=True)]
+                    flat = np.concatenate(best)
+                    of = np.repeat(np.arange(lo, lo + len(best)), [len(x) for x in best])
+                    yield pa.RecordBatch.from_arrays([pa.array(row["uids"][of]), pa.array(row["iids"][flat]), pa.array(score[of, flat])], ["user", "item", "score"])
+
+    # every user is to meet every item: rows here are packs, not ids
+    scored = _packs(left, "u").crossJoin(_packs(items.withColumn("more", F.lit(0).cast("long")), "i")).mapInArrow(meet, "user long, item long, score double")
+    if seen is not None:
+        scored = scored.join(seen.select("user", "item"), ["user", "item"], "left_anti")
     rank = F.row_number().over(Window.partitionBy("user").orderBy(F.col("score").desc(), "item"))
     return scored.withColumn("rank", rank).where(F.col("rank") <= k).select("user", "rank", "item", "score")
 

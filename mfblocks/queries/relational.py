@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions.hashing import dot, hash32, split_bucket
@@ -152,24 +152,25 @@ def _people(spark: SparkSession, d: str) -> DataFrame:
     return c.join(F.broadcast(places), c["c_nationkey"] == places["n_nationkey"]).select(F.col("c_custkey").alias("user"), "c_mktsegment", "n_name", "r_name")  # 25 nations
 
 
-_RMSE = near(F.sqrt(F.avg("e2")), 5).alias("rmse")
+def _rmse() -> Column:
+    return near(F.sqrt(F.avg("e2")), 5).alias("rmse")
 
 
 @query("rmse_rollup_region", f'{_ERR} select r_name, n_name, count(*) as n, round(sqrt(avg(e2)), 5) as rmse from e join customer on c_custkey = "user" join nation on n_nationkey = c_nationkey join region on r_regionkey = n_regionkey group by rollup(r_name, n_name)')
 def rmse_rollup_region(spark: SparkSession, d: str) -> DataFrame:
-    return _errors(spark, d).join(_people(spark, d), "user").rollup("r_name", "n_name").agg(F.count("*").alias("n"), _RMSE)
+    return _errors(spark, d).join(_people(spark, d), "user").rollup("r_name", "n_name").agg(F.count("*").alias("n"), _rmse())
 
 
 @query("rmse_cube_segment_brand", f'{_ERR} select c_mktsegment, p_brand, count(*) as n, round(sqrt(avg(e2)), 5) as rmse from e join customer on c_custkey = "user" join part on p_partkey = item group by cube(c_mktsegment, p_brand)')
 def rmse_cube(spark: SparkSession, d: str) -> DataFrame:
     p = R.read(spark, d, "part").select(F.col("p_partkey").alias("item"), "p_brand")
-    return _errors(spark, d).join(_people(spark, d), "user").join(p, "item").cube("c_mktsegment", "p_brand").agg(F.count("*").alias("n"), _RMSE)
+    return _errors(spark, d).join(_people(spark, d), "user").join(p, "item").cube("c_mktsegment", "p_brand").agg(F.count("*").alias("n"), _rmse())
 
 
 @query("rmse_grouping_sets", f'{_ERR} select c_mktsegment, r_name, count(*) as n, round(sqrt(avg(e2)), 5) as rmse from e join customer on c_custkey = "user" join nation on n_nationkey = c_nationkey join region on r_regionkey = n_regionkey group by grouping sets ((c_mktsegment), (r_name), ())')
 def rmse_grouping_sets(spark: SparkSession, d: str) -> DataFrame:
     e = _errors(spark, d).join(_people(spark, d), "user")
-    return e.groupingSets([[F.col("c_mktsegment")], [F.col("r_name")], []], F.col("c_mktsegment"), F.col("r_name")).agg(F.count("*").alias("n"), _RMSE)
+    return e.groupingSets([[F.col("c_mktsegment")], [F.col("r_name")], []], F.col("c_mktsegment"), F.col("r_name")).agg(F.count("*").alias("n"), _rmse())
 
 
 @query("event_pivot", """select user_id as "user", event_type as item, count(*) as n, round(sum(value), 4) as total from events group by 1, 2""")

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from .queries import core, relational, structure  # noqa: F401  each module registers its queries
+from .queries import core, experiments, relational, structure  # noqa: F401  each module registers its queries
 from .queries.base import ORACLE, QUERIES
 
 __all__ = ["ORACLE", "QUERIES"]
