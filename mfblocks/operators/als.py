@@ -10,15 +10,16 @@ from __future__ import annotations
 
 import time
 from collections.abc import Iterator
+from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass, field, replace
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions.hashing import SEED, first_factor
-from ..plans.blocks import Blocker, address_table, addressed, out_link_rows
+from ..plans.blocks import Blocker, address_table, addressed, out_links
 from ..sources.ratings import clean
 from ..storage import generation
 from .kernels import normal_equations, pack_lower, solve_rows, sweep_rows, unpack_lower
@@ -63,9 +64,12 @@ class BlockALS:
         began = time.time()
         r = generation(clean(ratings, self.dup, self.strict), "ratings")
         size = {s: (Blocker(self.assigner, b)) for s, b in (("user", self.user_blocks), ("item", self.item_blocks))}
-        address = {s: generation(address_table(r, s, size[s]), f"address-{s}") for s in size}
-        sides = {s: self._side(r, s, size[s], address[_other(s)]) for s in size} if self.arch == "model_parallel" and self.join == "block" else {}
-        factors = {s: generation(self._blocks(address[s], s), f"factors-{s}-0") for s in size}
+        blocks = self.arch == "model_parallel" and self.join == "block"
+        with ThreadPoolExecutor(4) as pool:  # independent jobs share the cluster
+            address = dict(pool.map(lambda s: (s, generation(address_table(r, s, size[s]), f"address-{s}")), size))
+            built = pool.map(lambda s: (s, self._side(r, s, size[s], address[_other(s)])), size if blocks else ())
+            factors = dict(pool.map(lambda s: (s, generation(self._blocks(address[s], s), f"factors-{s}-0")), size))
+            sides = dict(built)
         prepared, trace, best, last = time.time() - began, [], None, None
         past = {s: [factors[s]] for s in size}
         for it in range(1, self.max_iter + 1):
@@ -74,8 +78,8 @@ class BlockALS:
                 factors[s] = generation(self._half(r, sides.get(s), s, size[s], past, factors[s], it), f"factors-{s}-{it}")
                 past[s] = [factors[s], *past[s]][: self.staleness + 1]
             model = FactorModel(_flat(factors["user"]), _flat(factors["item"]), self, [])
-            value = model.objective(r)
-            row = {"iter": it, "objective": value, "rmse_train": model.rmse(r), "rmse_val": model.rmse(validation) if validation is not None else None, "prepare_sec": prepared, "sec": time.time() - began}
+            value, train = self._measured(model, r, factors, _other(self.first))
+            row = {"iter": it, "objective": value, "rmse_train": train, "rmse_val": model.rmse(validation) if validation is not None else None, "prepare_sec": prepared, "sec": time.time() - began}
             trace.append(row)
             if best is None or validation is None or row["rmse_val"] is not None and row["rmse_val"] <= best[0]:
                 best = (row["rmse_val"], model)
@@ -87,6 +91,16 @@ class BlockALS:
             best = (None, FactorModel(_flat(factors["user"]), _flat(factors["item"]), self, []))
         return replace(best[1], trace=trace)
 
+    def _measured(self, model: FactorModel, r: DataFrame, factors: dict[str, DataFrame], last: str) -> tuple[float, float | None]:
+        """The objective and the training error. The block join sums both while it solves the last side."""
+        if "error" not in factors[last].columns or self.staleness:
+            return model.objective(r), model.rmse(r)
+        rows = [factors[s].select(F.lit(s == last).alias("last"), "error", "n", "square") for s in factors]
+        e, n, square = rows[0].unionAll(rows[1]).agg(F.sum(F.when(F.col("last"), F.col("error"))), F.sum(F.when(F.col("last"), F.col("n"))), F.sum("square")).first()
+        if not n:
+            return 0.0, None
+        return max(0.0, e) + self.lam * square, (max(0.0, e) / n) ** 0.5
+
     # preparation
 
     def _blocks(self, address: DataFrame, side: str) -> DataFrame:
@@ -97,12 +111,14 @@ class BlockALS:
 
     def _side(self, r: DataFrame, side: str, dst: Blocker, src: DataFrame) -> dict[str, DataFrame]:
         """In-blocks with places in messages, links by source block, and the ratings of heavy rows."""
-        routed = generation(addressed(r, src, side, dst), f"routed-{side}")
-        heavy = routed.groupBy("dst").agg(F.count("*").alias("n")).where(F.col("n") > self.chunk_ratings).select("dst")
-        some = not heavy.isEmpty()
-        light = routed.join(heavy, "dst", "left_anti") if some else routed
-        links = generation(out_link_rows(light), f"links-{side}")
-        placed = light.join(links, ["src_block", "dst_block", "local"])
+        light, heavy = r, None
+        if r.count() > self.chunk_ratings:  # else no row can have more
+            ids = r.groupBy(side).agg(F.count("*").alias("n")).where(F.col("n") > self.chunk_ratings).select(side)
+            if not ids.isEmpty():
+                light, heavy = r.join(ids, side, "left_anti"), r.join(ids, side, "left_semi")
+        # a vector's place in a message is its rank among those that the destination block needs
+        place = F.dense_rank().over(Window.partitionBy("src_block", "dst_block").orderBy("local")) - 1
+        placed = generation(addressed(light, src, side, dst).select("dst_block", "dst", "src_block", "local", place.alias("pos"), "rating"), f"placed-{side}")
 
         def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             """Rows arrive sorted by block and destination; each block becomes one row of arrays."""
@@ -124,10 +140,9 @@ class BlockALS:
         order = ["dst_block", "dst", "src_block", "pos"] if self.layout in ("sorted", "indexed", "encoded") else ["dst_block", "src_block", "pos", "dst"]
         arranged = placed.repartition(dst.blocks, "dst_block").sortWithinPartitions(*order).select("dst_block", "dst", "src_block", "pos", "rating")
         inblocks = arranged.mapInArrow(pack, "dst_block int, ids array<long>, ptr array<long>, dst array<int>, src_block array<int>, pos array<int>, r array<float>" if self.dtype == "float" else "dst_block int, ids array<long>, ptr array<long>, dst array<int>, src_block array<int>, pos array<int>, r array<double>")
-        grouped = links.groupBy("src_block", "dst_block").agg(F.sort_array(F.collect_list("local")).alias("locals"))
-        out = {"in": generation(inblocks, f"in-{side}"), "links": generation(grouped, f"out-{side}")}
-        if some:
-            out["heavy"] = generation(r.join(heavy.withColumnRenamed("dst", side), side, "left_semi"), f"heavy-{side}")
+        out = {"in": generation(inblocks, f"in-{side}"), "links": generation(out_links(placed), f"out-{side}")}
+        if heavy is not None:
+            out["heavy"] = generation(heavy, f"heavy-{side}")
         return out
 
     def _packed(self, held: list[pa.RecordBatch]) -> pa.RecordBatch:
@@ -194,7 +209,7 @@ class BlockALS:
 
         def solve(key: tuple, left: pa.Table, right: pa.Table) -> pa.Table:
             if not left.num_rows:
-                return pa.table({"block": pa.array([], pa.int32()), "ids": pa.array([], pa.list_(pa.int64())), "f": pa.array([], pa.list_(factor))})
+                return pa.table([pa.array([], t) for t in (pa.int32(), pa.list_(pa.int64()), pa.list_(factor), pa.float64(), pa.int64(), pa.float64())], ["block", "ids", "f", "error", "n", "square"])
             one = lambda c: left.column(c).combine_chunks()[0].values.to_numpy(zero_copy_only=False)
             ids, ptr, dst_, block, pos, r = (one(c) for c in ("ids", "ptr", "dst", "src_block", "pos", "r"))
             base, parts, at = np.zeros(int(block.max(initial=0)) + 1, np.int64), [], 0
@@ -212,9 +227,11 @@ class BlockALS:
                 own_ids, own_f = one("own_ids"), one("own").reshape(-1, k)
                 before = own_f[np.searchsorted(own_ids, ids)]
             x = me._solved(g, h, np.diff(ptr), before).astype(factor.to_pandas_dtype())
-            return pa.table({"block": pa.array([key[0].as_py()], pa.int32()), "ids": pa.array([ids], pa.list_(pa.int64())), "f": pa.array([x.ravel()], pa.list_(factor))})
+            y, values = x.astype(np.float64), r.astype(np.float64)
+            error = float(values @ values - 2 * np.einsum("nk,nk->", y, h) + np.einsum("na,nab,nb->", y, g, y))
+            return pa.table({"block": pa.array([key[0].as_py()], pa.int32()), "ids": pa.array([ids], pa.list_(pa.int64())), "f": pa.array([x.ravel()], pa.list_(factor)), "error": pa.array([error]), "n": pa.array([len(r)], pa.int64()), "square": pa.array([float((y * y).sum())])})
 
-        return inblocks.groupBy("dst_block").cogroup(messages.repartition(dst.blocks, "dst_block").groupBy("dst_block")).applyInArrow(solve, f"block int, ids array<long>, f array<{kind}>")
+        return inblocks.groupBy("dst_block").cogroup(messages.repartition(dst.blocks, "dst_block").groupBy("dst_block")).applyInArrow(solve, f"block int, ids array<long>, f array<{kind}>, error double, n long, square double")
 
     def _partial(self) -> str:
         return "id long, n long, g array<double>, h array<double>"

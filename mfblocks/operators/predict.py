@@ -51,7 +51,7 @@ def recommend(users: DataFrame, items: DataFrame, k: int, seen: DataFrame | None
                 row = {c: np.frombuffer(batch.column(c)[i].as_py(), "<f8" if c.endswith("f") else "<i8") for c in batch.schema.names}
                 score = row["uf"].reshape(len(row["uids"]), -1) @ row["if"].reshape(len(row["iids"]), -1).T
                 for lo in range(0, len(score), 256):
-                    best = [np.lexsort((row["iids"], -s))[: k + m] for s, m in zip(score[lo : lo + 256], row["umore"][lo : lo + 256].tolist(), strict=True)]
+                    best = [_best(s, row["iids"], k + m) for s, m in zip(score[lo : lo + 256], row["umore"][lo : lo + 256].tolist(), strict=True)]
                     flat = np.concatenate(best)
                     of = np.repeat(np.arange(lo, lo + len(best)), [len(x) for x in best])
                     yield pa.RecordBatch.from_arrays([pa.array(row["uids"][of]), pa.array(row["iids"][flat]), pa.array(score[of, flat])], ["user", "item", "score"])
@@ -64,6 +64,15 @@ def recommend(users: DataFrame, items: DataFrame, k: int, seen: DataFrame | None
     return scored.withColumn("rank", rank).where(F.col("rank") <= k).select("user", "rank", "item", "score")
 
 
+def _best(score: np.ndarray, ids: np.ndarray, k: int) -> np.ndarray:
+    """The places of the k best scores, ties to the smaller id."""
+    if k < len(score):
+        may = np.flatnonzero(score >= np.partition(score, len(score) - k)[len(score) - k])
+    else:
+        may = np.arange(len(score))
+    return may[np.lexsort((ids[may], -score[may]))[:k]]
+
+
 def similar_items(items: DataFrame, k: int) -> DataFrame:
     """(user, rank, item, score) with items on both sides, by cosine; an item isn't similar to itself."""
     length = F.sqrt(F.aggregate("f", F.lit(0.0), lambda s, x: s + x.cast("double") * x.cast("double")))

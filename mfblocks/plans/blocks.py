@@ -44,15 +44,10 @@ def addressed(ratings: DataFrame, src: DataFrame, dst_side: str, dst: Blocker) -
     return joined.select(dst(dst_side).alias("dst_block"), F.col(dst_side).alias("dst"), F.col(other).alias("src"), "src_block", "local", "rating")
 
 
-def out_link_rows(routed: DataFrame) -> DataFrame:
-    """(src_block, dst_block, local, pos): each vector that a destination block needs, once, and its place in the message."""
-    rows = routed.select("src_block", "dst_block", "local").distinct()
-    return rows.withColumn("pos", (F.row_number().over(Window.partitionBy("src_block", "dst_block").orderBy("local")) - 1).cast("int"))
-
-
 def out_links(routed: DataFrame) -> DataFrame:
-    """(src_block, dst_block, locals)."""
-    return out_link_rows(routed).groupBy("src_block", "dst_block").agg(F.sort_array(F.collect_list("local")).alias("locals"))
+    """(src_block, dst_block, locals): the vectors that a destination block needs, each once, in order."""
+    rows = routed.select("src_block", "dst_block", "local").distinct()
+    return rows.groupBy("src_block", "dst_block").agg(F.sort_array(F.collect_list("local")).alias("locals"))
 
 
 def in_links(routed: DataFrame) -> DataFrame:
