@@ -4,7 +4,7 @@
    shingles occur, so that every set can be ordered from its rarest shingle on.
 2. Two sets that reach the threshold share one of the first few shingles of either. Sets of one
    shingle are chained by size; the chains' components hold all links.
-3. Each component is joined exactly in one place: its index lists are read in blocks, one for each
+3. Each component is joined exactly, in one place or, if it is large, in parts: its index lists are read in blocks, one for each
    group of sets around a pivot. A block is skipped where its positions and sizes rule a link out or
    its group is linked already; a set's distances to a group follow from its distance to the pivot
    where they can, and are counted where they can't.
@@ -29,6 +29,10 @@ WORDS = 5
 SKETCH_BITS = 21
 #: Estimated documents of a shingle beyond which its list is dealt to several tasks.
 LIST_ROWS = 65_536
+#: Shingles of a component beyond which it is joined in several places.
+PLACE_SHINGLES = 4_000_000
+#: Sets of such a component that every one of its parts is compared with first.
+PIVOTS = 16
 #: Lists up to this length are compared pair by pair on size and position.
 SHORT_LIST = 24
 _U = np.uint64
@@ -198,9 +202,11 @@ class _Group:
         self.pivot, self.members, self.sizes, self.far = pivot, [pivot], [size], [0]
 
 
-def join_sets(sets: list[np.ndarray], percent: int = PERCENT) -> tuple[np.ndarray, dict[str, int]]:
+def join_sets(sets: list[np.ndarray], percent: int = PERCENT, labels: list | None = None) -> tuple[np.ndarray, dict[str, int]]:
     """The component of each set (the place of its first set), and how much work was skipped.
 
+    Sets of equal ``labels`` are known to be connected.
+
     sets: sorted distinct hashes. Distance is the size of the symmetric difference, so that
     distances to a pivot bound those to its group: |x - y| differs from |x - p| by |p - y| at most.
     """
@@ -216,6 +222,10 @@ def join_sets(sets: list[np.ndarray], percent: int = PERCENT) -> tuple[np.ndarra
             i = parent[i]
         return i
 
+    known: dict = {}
+    for i, label in enumerate(labels or ()):
+        parent[i] = known.setdefault(label, i)
+
     def distance(i: int, j: int) -> int:
         work["counted"] += 1
         a, b = (sets[i], sets[j]) if len(sets[i]) <= len(sets[j]) else (sets[j], sets[i])
@@ -282,37 +292,94 @@ def join_sets(sets: list[np.ndarray], percent: int = PERCENT) -> tuple[np.ndarra
     return np.array([find(i) for i in range(len(sets))], np.int64), work
 
 
-def _joined(members: DataFrame, docs: DataFrame) -> DataFrame:
-    """(key, component): for candidate components (root, key, doc_id), the least doc_id each set reaches."""
-    there = bitmap(members, "doc_id")
-    shared = docs.sparkSession.sparkContext.broadcast(there)
+def _likely(docs: DataFrame, members: DataFrame) -> DataFrame:
+    """(doc_id, text) of the members' documents, and of few others: only those need to move."""
+    shared = docs.sparkSession.sparkContext.broadcast(bitmap(members, "doc_id"))
 
-    def likely(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             ids = batch.column("doc_id")
             yield batch.filter(pa.array(has_bits(shared.value, ids.fill_null(0).to_numpy(zero_copy_only=False))))
 
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(likely, "doc_id long, text string")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, text string")
+
+
+def _sets_of(table: pa.Table) -> tuple[list[int], list[int], list[np.ndarray], list]:
+    """Keys, ids, sets and labels of rows (key, doc_id, text[, label]), each key once."""
+    keys, ids, sets, labels, seen = [], [], [], [], set()
+    for batch in table.to_batches():
+        own, id_of = batch.column("key").to_numpy(), batch.column("doc_id").to_numpy()
+        label = batch.column("label").to_pylist() if "label" in table.column_names else None
+        for lo, _, data, at in chunks(batch.column("text")):
+            found, cuts = shingle_sets(data, at, WORDS)
+            for i, k in enumerate(_set_key(found, cuts).tolist()):
+                if k == own[lo + i] and k not in seen:  # another text may have the same id
+                    seen.add(k)
+                    keys.append(k)
+                    ids.append(int(id_of[lo + i]))
+                    sets.append(found[cuts[i] : cuts[i + 1]])
+                    labels.append(label[lo + i] if label else None)
+    return keys, ids, sets, labels
+
+
+def _joined(members: DataFrame, docs: DataFrame) -> DataFrame:
+    """(key, component_id): for candidate components (root, key, doc_id, n), the least doc_id each set reaches.
+
+    A component goes to one place if its sets are small enough together, else it is dealt to several.
+    """
+    sizes = members.groupBy("root").agg(F.sum("n").alias("shingles"))
+    large = keep(sizes.where(F.col("shingles") > PLACE_SHINGLES), "jaccard-large")
+    some = not large.isEmpty()
+    small = members.join(large, "root", "left_anti") if some else members
 
     def solve(key: tuple, table: pa.Table) -> pa.Table:
-        keys, ids, sets, seen = [], [], [], set()
-        for batch in table.to_batches():
-            own = batch.column("key").to_numpy()
-            id_of = batch.column("doc_id").to_numpy()
-            for lo, _, data, at in chunks(batch.column("text")):
-                found, cuts = shingle_sets(data, at, WORDS)
-                for i, k in enumerate(_set_key(found, cuts).tolist()):
-                    if k == own[lo + i] and k not in seen:  # another text may have the same id
-                        seen.add(k)
-                        keys.append(k)
-                        ids.append(int(id_of[lo + i]))
-                        sets.append(found[cuts[i] : cuts[i + 1]])
+        keys, ids, sets, _ = _sets_of(table)
         root = join_sets(sets)[0]
         least = np.full(len(sets), np.iinfo(np.int64).max)
         np.minimum.at(least, root, np.array(ids, np.int64))
         return pa.table({"key": pa.array(keys, pa.int64()), "component_id": pa.array(least[root], pa.int64())})
 
-    return texts.join(members, "doc_id").select("root", "key", "doc_id", "text").groupBy("root").applyInArrow(solve, "key long, component_id long")
+    texts = _likely(docs, members)
+    found = texts.join(small, "doc_id").select("root", "key", "doc_id", "text").groupBy("root").applyInArrow(solve, "key long, component_id long")
+    return found.unionAll(_joined_in_parts(members.join(large, "root"), texts)) if some else found
+
+
+def _joined_in_parts(members: DataFrame, texts: DataFrame) -> DataFrame:
+    """The same for components (root, key, doc_id, n, shingles) that are too large for one place.
+
+    Each part of a component is joined by itself, with the same few pivots in all of them. What is
+    then not connected with the component's largest group meets every part, in blocks of bounded
+    size. So every pair has met, or is connected already.
+    """
+    parts = F.ceil(F.col("shingles") / F.lit(PLACE_SHINGLES)).cast("int")
+    where = members.withColumn("parts", parts).withColumn("part", F.pmod(F.xxhash64("key"), F.col("parts")).cast("int"))
+    rows = keep(texts.join(where, "doc_id").select("root", "part", "parts", "key", "doc_id", "n", "text"), "jaccard-parts")
+    pivots = where.groupBy("root", F.pmod(F.xxhash64("key", F.lit(1)), F.lit(PIVOTS)).alias("p")).agg(F.min("key").alias("key")).select("key")
+    every = F.explode(F.sequence(F.lit(0), F.col("parts") - 1))
+
+    def edges(key: tuple, table: pa.Table) -> pa.Table:
+        keys, _, sets, labels = _sets_of(table)
+        root = join_sets(sets, labels=labels if "label" in table.column_names else None)[0]
+        return pa.table({"a": pa.array(keys, pa.int64()), "b": pa.array([keys[i] for i in root.tolist()], pa.int64())})
+
+    columns = ["root", "part", "key", "doc_id", "text"]
+    first = rows.select(*columns).unionAll(rows.join(pivots, "key", "left_semi").withColumn("part", every).select(*columns))
+    links = keep(first.groupBy("root", "part").applyInArrow(edges, "a long, b long"), "jaccard-part-links")
+    label = connected_components(links).select(F.col("node").alias("key"), F.col("root").alias("label"))
+    labelled = keep(rows.join(label, "key", "left").withColumn("label", F.coalesce("label", "key")), "jaccard-part-labels")
+    groups = labelled.groupBy("root", "label").agg(F.count("*").alias("c"))
+    main = groups.groupBy("root").agg(F.max_by("label", F.struct("c", "label")).alias("main"))
+    rest = labelled.join(main, "root").where("label <> main")
+    blocks = keep(rest.groupBy("root").agg(F.greatest(F.lit(1), F.ceil(F.sum("n") / F.lit(PLACE_SHINGLES))).cast("int").alias("blocks")), "jaccard-rest")
+    if not blocks.isEmpty():
+        columns = ["root", "part", "block", "key", "doc_id", "text", "label"]
+        of_rest = rest.join(blocks, "root").withColumn("block", F.pmod(F.xxhash64("key", F.lit(2)), F.col("blocks")).cast("int")).withColumn("part", every).select(*columns)
+        of_part = labelled.join(blocks, "root").withColumn("block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).select(*columns)
+        links = links.unionAll(of_part.unionAll(of_rest).groupBy("root", "part", "block").applyInArrow(edges, "a long, b long"))
+        label = connected_components(links).select(F.col("node").alias("key"), F.col("root").alias("label"))
+    found = rows.select("key", "doc_id").join(label, "key", "left").withColumn("label", F.coalesce("label", "key"))
+    least = found.groupBy("label").agg(F.min("doc_id").alias("component_id"))
+    return found.join(least, "label").select("key", "component_id").distinct()
 
 
 def near_duplicates(docs: DataFrame) -> DataFrame:
@@ -325,13 +392,13 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     found = keep(_summaries(docs), "jaccard-sets")
     slim = found.where("block is null").select("doc_id", "n", "key")
     sketch = add_blocks(found.where("block is not null").select("block", "cells"), 1 << SKETCH_BITS, "int32")
-    classes = keep(slim.where("n > 0 and doc_id is not null").groupBy("key").agg(F.min("doc_id").alias("doc_id")), "jaccard-classes")
+    classes = keep(slim.where("n > 0 and doc_id is not null").groupBy("key").agg(F.min("doc_id").alias("doc_id"), F.first("n").alias("n")), "jaccard-classes")
     expected = sketch.mean() + 6 * sketch.mean() ** 0.5
     spread = 1 + np.maximum(0, sketch - expected).astype(np.int64) // LIST_ROWS
-    prefixes = _prefixes(docs, sketch).where("n > 0").join(classes, ["key", "doc_id"], "left_semi")
+    prefixes = _prefixes(docs, sketch).where("n > 0").join(classes.select("key", "doc_id"), ["key", "doc_id"], "left_semi")
     postings = prefixes.select("key", "n", F.posexplode("tokens").alias("at", "token")).select("token", "key", "n", F.col("at").cast("long").alias("at"))
     candidates = connected_components(_list_edges(postings, spread))
-    members = keep(candidates.join(classes, candidates["node"] == classes["key"]).select("root", "key", "doc_id"), "jaccard-members")
+    members = keep(candidates.join(classes, candidates["node"] == classes["key"]).select("root", "key", "doc_id", "n"), "jaccard-members")
     links = _joined(members, docs)
     labels = keep(classes.join(links, "key", "left").select("key", F.coalesce("component_id", "doc_id").alias("component_id")), "jaccard-labels")
     linked = slim.where("n > 0 and doc_id is not null").join(labels, "key").select("doc_id", "n", "component_id", "key")

@@ -38,6 +38,15 @@ def test_jaccard_long_lists_are_dealt(docs, corpus, monkeypatch):
     assert got == sorted(brute.components([r[:2] for r in corpus]))
 
 
+def test_jaccard_large_components_are_dealt(docs, corpus, monkeypatch):
+    """Components of over 100 shingles go to several places, and what isn't connected there to several more."""
+    monkeypatch.setattr(jaccard, "PLACE_SHINGLES", 100)
+    monkeypatch.setattr(jaccard, "PIVOTS", 2)
+    monkeypatch.setattr(jaccard, "can_link", lambda n1, n2, common, percent=80: n1 > 0)  # larger candidate components
+    got = rows_of(jaccard.near_duplicates(docs), "doc_id", "n_shingles", "component_id")
+    assert got == sorted(brute.components([r[:2] for r in corpus]))
+
+
 def test_jaccard_edges(spark, docs, empty):
     assert jaccard.near_duplicates(empty).collect() == []
     odd = spark.createDataFrame([(None, "a b c d e f", 1), (None, "a b c d e f", 2), (3, "a b c d e f", 3), (3, "a b c d e f", 4), (9, "A b c d e f", 5), (4, None, 6)], "doc_id long, text string, key long")
