@@ -33,7 +33,9 @@ BROADCAST_BYTES = 256 << 20
 @dataclass(frozen=True)
 class BlockALS:
     """See ``fit``. ``solver`` "ccd" sweeps coordinates instead of solving; ``staleness`` s lets a block
-    read factors up to s rounds old, by a fixed rule that stands in for an asynchronous schedule."""
+    read factors up to s rounds old, by a fixed rule that stands in for an asynchronous schedule.
+    ``lookup`` "map" finds vectors by a hash map from source ids instead of by stored places, and
+    ``cache`` false reads the ratings anew in every half-step, as earlier systems did."""
 
     rank: int = 10
     lam: float = 0.05
@@ -57,12 +59,15 @@ class BlockALS:
     chunk_ratings: int = 4_000_000
     dup: str = "avg"
     strict: bool = False
+    lookup: str = "address"
+    cache: bool = True
 
     def fit(self, ratings: DataFrame, validation: DataFrame | None = None) -> FactorModel:
         """Train until the objective changes by less than eps (absolutely, or as a share with "rel"), or
         max_iter. With a validation set the model of the round with its least error is returned."""
         began = time.time()
-        r = generation(clean(ratings, self.dup, self.strict), "ratings")
+        r = clean(ratings, self.dup, self.strict)
+        r = generation(r, "ratings") if self.cache else r
         size = {s: (Blocker(self.assigner, b)) for s, b in (("user", self.user_blocks), ("item", self.item_blocks))}
         blocks = self.arch == "model_parallel" and self.join == "block"
         with ThreadPoolExecutor(4) as pool:  # independent jobs share the cluster
@@ -118,7 +123,7 @@ class BlockALS:
                 light, heavy = r.join(ids, side, "left_anti"), r.join(ids, side, "left_semi")
         # a vector's place in a message is its rank among those that the destination block needs
         place = F.dense_rank().over(Window.partitionBy("src_block", "dst_block").orderBy("local")) - 1
-        placed = generation(addressed(light, src, side, dst).select("dst_block", "dst", "src_block", "local", place.alias("pos"), "rating"), f"placed-{side}")
+        placed = generation(addressed(light, src, side, dst).select("dst_block", "dst", "src", "src_block", "local", place.alias("pos"), "rating"), f"placed-{side}")
 
         def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             """Rows arrive sorted by block and destination; each block becomes one row of arrays."""
@@ -138,8 +143,9 @@ class BlockALS:
                 yield self._packed(held)
 
         order = ["dst_block", "dst", "src_block", "pos"] if self.layout in ("sorted", "indexed", "encoded") else ["dst_block", "src_block", "pos", "dst"]
-        arranged = placed.repartition(dst.blocks, "dst_block").sortWithinPartitions(*order).select("dst_block", "dst", "src_block", "pos", "rating")
-        inblocks = arranged.mapInArrow(pack, "dst_block int, ids array<long>, ptr array<long>, dst array<int>, src_block array<int>, pos array<int>, r array<float>" if self.dtype == "float" else "dst_block int, ids array<long>, ptr array<long>, dst array<int>, src_block array<int>, pos array<int>, r array<double>")
+        arranged = placed.repartition(dst.blocks, "dst_block").sortWithinPartitions(*order).select("dst_block", "dst", "src", "src_block", "pos", "rating")
+        kind = "float" if self.dtype == "float" else "double"
+        inblocks = arranged.mapInArrow(pack, f"dst_block int, ids array<long>, ptr array<long>, dst array<int>, src array<long>, src_block array<int>, pos array<int>, r array<{kind}>")
         out = {"in": generation(inblocks, f"in-{side}"), "links": generation(out_links(placed), f"out-{side}")}
         if heavy is not None:
             out["heavy"] = generation(heavy, f"heavy-{side}")
@@ -155,8 +161,8 @@ class BlockALS:
         kind = pa.float32() if self.dtype == "float" else pa.float64()
         by_row = self.layout in ("indexed", "encoded", "sorted")
         return pa.RecordBatch.from_arrays(
-            [t.column("dst_block").chunk(0).slice(0, 1), one(ids, pa.int64()), one(ptr, pa.int64()), one(np.zeros(0, np.int32) if by_row else place.astype(np.int32), pa.int32()), one(col("src_block"), pa.int32()), one(col("pos"), pa.int32()), one(col("rating").astype(kind.to_pandas_dtype()), kind)],
-            ["dst_block", "ids", "ptr", "dst", "src_block", "pos", "r"],
+            [t.column("dst_block").chunk(0).slice(0, 1), one(ids, pa.int64()), one(ptr, pa.int64()), one(np.zeros(0, np.int32) if by_row else place.astype(np.int32), pa.int32()), one(col("src") if self.lookup == "map" else np.zeros(0, np.int64), pa.int64()), one(col("src_block"), pa.int32()), one(col("pos"), pa.int32()), one(col("rating").astype(kind.to_pandas_dtype()), kind)],
+            ["dst_block", "ids", "ptr", "dst", "src", "src_block", "pos", "r"],
         )
 
     # half-steps
@@ -189,19 +195,21 @@ class BlockALS:
             for batch in batches:
                 for i in range(len(batch)):
                     f = batch.column("f")[i].values.to_numpy().reshape(-1, k)
-                    sent = f[batch.column("locals")[i].values.to_numpy()]
-                    yield pa.RecordBatch.from_arrays([batch.column("dst_block").slice(i, 1), batch.column("src_block").slice(i, 1), pa.array([sent.ravel()], pa.list_(factor))], ["dst_block", "src_block", "f"])
+                    places = batch.column("locals")[i].values.to_numpy()
+                    ids = batch.column("src_ids")[i].values.to_numpy()[places] if me.lookup == "map" else np.zeros(0, np.int64)
+                    yield pa.RecordBatch.from_arrays([batch.column("dst_block").slice(i, 1), batch.column("src_block").slice(i, 1), pa.array([ids], pa.list_(pa.int64())), pa.array([f[places].ravel()], pa.list_(factor))], ["dst_block", "src_block", "ids", "f"])
 
         if self.staleness:  # block p reads the generation that is (p + round) mod (s + 1) rounds old
-            parts = [g.withColumn("_age", F.lit(a)) for a, g in enumerate(src)]
+            parts = [g.select("block", "ids", "f", F.lit(a).alias("_age")) for a, g in enumerate(src)]
             table = parts[0]
             for p in parts[1:]:
                 table = table.unionAll(p)
             links = side["links"].withColumn("_age", F.least(F.pmod(F.col("dst_block") + F.lit(it), F.lit(self.staleness + 1)), F.lit(len(src) - 1)))
-            sends = links.join(table.select(F.col("block").alias("src_block"), "_age", "f"), ["src_block", "_age"])
+            sends = links.join(table.select(F.col("block").alias("src_block"), "_age", F.col("ids").alias("src_ids"), "f"), ["src_block", "_age"])
         else:
-            sends = side["links"].join(src[0].select(F.col("block").alias("src_block"), "f"), "src_block")
-        messages = sends.select("dst_block", "src_block", "locals", "f").mapInArrow(gather, f"dst_block int, src_block int, f array<{kind}>")
+            sends = side["links"].join(src[0].select(F.col("block").alias("src_block"), F.col("ids").alias("src_ids"), "f"), "src_block")
+        columns = ["dst_block", "src_block", "locals", "f", *(["src_ids"] if self.lookup == "map" else [])]
+        messages = sends.select(*columns).mapInArrow(gather, f"dst_block int, src_block int, ids array<long>, f array<{kind}>")
         if self.solver == "ccd":
             inblocks = side["in"].join(own.select(F.col("block").alias("dst_block"), F.col("ids").alias("own_ids"), F.col("f").alias("own")), "dst_block")
         else:
@@ -219,7 +227,11 @@ class BlockALS:
                 at += len(m)
                 parts.append(m)
             received = np.concatenate(parts)
-            index = base[block] + pos
+            if me.lookup == "map":
+                place = {i: n for n, i in enumerate(i for m in right.column("ids").to_pylist() for i in m)}
+                index = np.fromiter((place[i] for i in one("src").tolist()), np.int64, len(r))
+            else:
+                index = base[block] + pos
             mode = "whole" if me.layout in ("tuples", "arrays") else me.mode
             g, h = normal_equations(received, index, ptr, r, mode, dst_ if mode == "whole" and len(dst_) else None)
             before = None

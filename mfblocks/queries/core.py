@@ -99,6 +99,9 @@ _engine("arch_broadcast_all", arch="broadcast_all")
 _engine("arch_data_parallel", arch="data_parallel")
 _engine("alljoin_step_k2", join="all_to_all")
 _engine("blockjoin_step_k2", join="block")
+_engine("layout_map_lookup", layout="indexed", lookup="map")
+_engine("layout_unsorted_step", layout="arrays")
+_engine("mapreduce_als_step", arch="data_parallel", cache=False)
 
 
 @query("blockjoin_equals_alljoin", f'with {BUY} select count(distinct "user") as users, 0 as differ from buy')
@@ -178,6 +181,17 @@ def sgd_trace(spark: SparkSession, d: str) -> DataFrame:
     return spark.createDataFrame([(rate, i, e) for rate in (0.002, 0.01, 0.05) for i, e in enumerate(B.SGD(rank=4, rate=rate, epochs=2, blocks=2).fit(r)[2])], "rate double, epoch int, rmse double")
 
 
+@query("fm_trace")
+def fm_trace(spark: SparkSession, d: str) -> DataFrame:
+    """Customer, part, segment and nation as features."""
+    from ..operators.machine import FactorizationMachine
+
+    c = R.read(spark, d, "customer").select(F.col("c_custkey").alias("user"), "c_mktsegment", "c_nationkey")
+    named = F.array(F.concat(F.lit("u"), "user"), F.concat(F.lit("i"), "item"), F.col("c_mktsegment"), F.concat(F.lit("n"), "c_nationkey"))
+    rows = R.subset(R.buy(spark, d), 20).join(c, "user").select(named.alias("features"), "rating")
+    return spark.createDataFrame(list(enumerate(FactorizationMachine(rank=2, epochs=2, rate=0.01).fit(rows)[1])), "epoch int, rmse double")
+
+
 # measures that need a model ---------------------------------------------------------------
 
 _TRACE1 = f"{BUY}, {TRAIN}, {sql_als('train', 1, 3)}"

@@ -266,6 +266,16 @@ def page_hosts(spark: SparkSession, d: str) -> DataFrame:
     return R.read(spark, d, "pages").groupBy(F.regexp_extract("url", "^[a-z]+://([^/]+)", 1).alias("host")).agg(F.count("*").alias("n"))
 
 
+@query("page_ratings", """select "user", item, cast(count(*) as double) as rating from (select regexp_extract(url, '^[a-z]+://([^/]+)', 1) as "user", unnest(string_split(regexp_replace(url, '^[a-z]+://[^/]+', ''), '/')) as item from pages) where item <> '' group by 1, 2""")
+def page_ratings(spark: SparkSession, d: str) -> DataFrame:
+    return R.page(spark, d)
+
+
+@query("type_ratings", """select user_id as "user", event_type as item, round(sum(value), 4) as rating from events group by 1, 2""")
+def type_ratings(spark: SparkSession, d: str) -> DataFrame:
+    return rounded(R.event_type(spark, d), 4, "rating")
+
+
 @query("event_item_json", f'with {EVENT} select "user", item, round(rating, 6) as rating from event')
 def event_item_json(spark: SparkSession, d: str) -> DataFrame:
     return rounded(R.event(spark, d), 6, "rating")

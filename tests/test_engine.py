@@ -38,7 +38,7 @@ def small(spark):
     return rows, spark.createDataFrame(rows, "user long, item long, rating double").cache()
 
 
-OPTIONS = [{}, {"join": "all_to_all"}, {"arch": "data_parallel"}, {"arch": "broadcast_all"}, {"layout": "arrays"}, {"layout": "sorted", "mode": "sequential"}, {"chunk_ratings": 5}, {"assigner": "mod", "user_blocks": 40, "item_blocks": 1}]
+OPTIONS = [{}, {"join": "all_to_all"}, {"arch": "data_parallel"}, {"arch": "broadcast_all"}, {"layout": "arrays"}, {"layout": "sorted", "mode": "sequential"}, {"chunk_ratings": 5}, {"layout": "indexed", "lookup": "map"}, {"arch": "data_parallel", "cache": False}, {"assigner": "mod", "user_blocks": 40, "item_blocks": 1}]
 
 
 @pytest.mark.parametrize("options", OPTIONS, ids=str)
@@ -144,3 +144,25 @@ def test_kernels(rank, n, seed):
 
 def test_dependency_filter():
     assert independent([("a", "b", 0.9), ("a", "c", 0.1), ("b", "c", 0.2)], ["a", "b", "c"], 0.5) == ["a", "c"]
+
+
+def test_factorization_machine(spark, small):
+    from mfblocks.operators.machine import FactorizationMachine
+
+    rows, r = small
+    x = r.select(F.array(F.concat(F.lit("u"), "user"), F.concat(F.lit("i"), "item"), F.concat(F.lit("g"), F.pmod("user", F.lit(3)))).alias("features"), "rating")
+    fm = FactorizationMachine(rank=2, epochs=6, rate=0.05)
+    model, trace = fm.fit(x)
+    assert trace[-1] < trace[0]
+    got = fm.predict(model, x)
+    assert got.count() == len(rows) and abs(got.agg(F.sqrt(F.avg(F.pow(F.col("rating") - F.col("score"), 2)))).first()[0] - trace[-1]) < 1e-6
+    cold = spark.createDataFrame([(["u-none", "i1"], 1.0)], "features array<string>, rating double")
+    assert fm.predict(model, cold).first().score is not None
+
+
+def test_task_report(spark):
+    from mfblocks.operators.measures import stages
+
+    spark.range(10_000).selectExpr("id % 7 as k").groupBy("k").count().collect()
+    found = stages(spark)
+    assert found and all(s["tasks"] >= 1 and s["gc_ms"] >= 0 and s["spread"] >= 1 for s in found)
