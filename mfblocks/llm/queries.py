@@ -22,6 +22,12 @@ def op2_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return repeated_bytes(_read(spark, sf_dir, "documents"))
 
 
+def op3_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .token_counts import token_counts
+
+    return token_counts(_read(spark, sf_dir, "documents"))
+
+
 def op4_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .jaccard import near_duplicates
 
@@ -64,5 +70,5 @@ def op10_nearest(spark: SparkSession, sf_dir: str) -> DataFrame:
     return approximate_search(_read(spark, sf_dir, "embeddings"))
 
 
-QUERIES = {"op1_mixing": op1_mixing, "op2_suffix_dedup": op2_suffix_dedup, "op4_jaccard_join": op4_jaccard_join, "op5_sharding": op5_sharding, "op6_packing": op6_packing, "op7_toxicity": op7_toxicity, "op8_quality": op8_quality, "op9_exact_top_k": op9_exact_top_k, "op10_nearest": op10_nearest}
+QUERIES = {"op1_mixing": op1_mixing, "op2_suffix_dedup": op2_suffix_dedup, "op3_token_counts": op3_token_counts, "op4_jaccard_join": op4_jaccard_join, "op5_sharding": op5_sharding, "op6_packing": op6_packing, "op7_toxicity": op7_toxicity, "op8_quality": op8_quality, "op9_exact_top_k": op9_exact_top_k, "op10_nearest": op10_nearest}
 ORACLE: dict[str, str] = {}

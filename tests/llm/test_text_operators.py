@@ -11,7 +11,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
-from mfblocks.llm import jaccard, mixing, packing, sharding, suffix, textbytes
+from mfblocks.llm import jaccard, mixing, packing, sharding, suffix, textbytes, token_counts
 from mfblocks.llm.components import connected_components
 
 from . import brute
@@ -330,6 +330,27 @@ def test_pack_uses_public_ids():
     assert [list(x) for x in packing.encoder(packing.default_vocabulary())[0](texts)] == public_ids(texts)
 
 
+def test_token_counts(docs, corpus):
+    lengths = [len(x) for x in public_ids([r[1] for r in corpus])]
+    sums = token_counts.token_counts(docs)
+    want = [(x, lengths.count(x), sum(y >= x for y in lengths), sum(y for y in lengths if y >= x), sum(min(x, y) for y in lengths), sum(y <= x for y in lengths)) for x in sorted(set(lengths))]
+    assert rows_of(sums, "length", "n_docs", "docs_at_least", "tokens_at_least", "truncated_total", "docs_up_to") == want
+    limits = [0, 1, 7, 100, 333, 10**9]
+    assert rows_of(token_counts.truncated_totals(sums, limits), "limit", "truncated_total") == [(c, sum(min(c, y) for y in lengths)) for c in limits]
+    ordered = sorted(lengths)
+    assert token_counts.quantiles(sums, [0.25, 0.5, 1.0]) == [ordered[math.ceil(q * len(ordered)) - 1] for q in (0.25, 0.5, 1.0)]
+    by = rows_of(token_counts.suffix_sums(token_counts.length_histogram(docs, by=["lang"]), by=["lang"]).where("lang is null"), "length", "docs_at_least")
+    mine = [n for n, r in zip(lengths, corpus, strict=True) if r[2] is None]
+    assert by == [(x, sum(y >= x for y in mine)) for x in sorted(set(mine))]
+
+
+def test_token_counts_edges(spark, empty):
+    assert token_counts.token_counts(empty).collect() == []
+    assert token_counts.quantiles(token_counts.token_counts(empty), [0.5]) == [None]
+    odd = spark.createDataFrame([(None, None, 1), (2, "", 2), (2, "", 3), (3, "a", 4)], "doc_id long, text string, length long")
+    assert rows_of(token_counts.token_counts(odd), "length", "n_docs", "truncated_total") == [(0, 3, 0), (1, 1, 1)]
+
+
 def test_pack_edges(spark, empty):
     assert packing.pack(empty).collect() == []
     odd = spark.createDataFrame([(None, None, 1), (2, "", 2), (2, "", 3)], "doc_id long, text string, start long")
