@@ -188,7 +188,7 @@ def fm_trace(spark: SparkSession, d: str) -> DataFrame:
 
     c = R.read(spark, d, "customer").select(F.col("c_custkey").alias("user"), "c_mktsegment", "c_nationkey")
     named = F.array(F.concat(F.lit("u"), "user"), F.concat(F.lit("i"), "item"), F.col("c_mktsegment"), F.concat(F.lit("n"), "c_nationkey"))
-    rows = R.subset(R.buy(spark, d), 20).join(c, "user").select(named.alias("features"), "rating")
+    rows = R.buy(spark, d).join(c, "user").select(named.alias("features"), "rating")
     return spark.createDataFrame(list(enumerate(FactorizationMachine(rank=2, epochs=2, rate=0.01).fit(rows)[1])), "epoch int, rmse double")
 
 

@@ -60,15 +60,12 @@ def cold_users(spark: SparkSession, d: str) -> DataFrame:
     return c.join(R.buy(spark, d), "user", "left_anti")
 
 
-@query("unseen_pairs", f'with {BUY}, u as (select distinct "user" from buy where "user" % 100 = 0), i as (select p_partkey as item from part where p_size >= 49) select u."user", count(*) as unseen from u, i where not exists (select 1 from buy b where b."user" = u."user" and b.item = i.item) group by 1')
+@query("unseen_pairs", f'with {BUY} select "user", (select count(*) from part) - count(*) as unseen from buy group by 1 having count(*) < (select count(*) from part)')
 def unseen_pairs(spark: SparkSession, d: str) -> DataFrame:
-    """Of the largest parts, how many each hundredth customer hasn't bought: counted without making the pairs."""
-    r = R.buy(spark, d)
-    some = R.read(spark, d, "part").where("p_size >= 49").select(F.col("p_partkey").alias("item"))
-    total = some.agg(F.count("*").alias("all"))
-    users = r.where("user % 100 = 0").select("user").distinct()
-    seen = r.where("user % 100 = 0").join(some, "item", "left_semi").groupBy("user").agg(F.count("*").alias("seen"))
-    return users.join(seen, "user", "left").crossJoin(F.broadcast(total)).select("user", (F.col("all") - F.coalesce("seen", F.lit(0))).alias("unseen")).where("unseen > 0")  # one row
+    """How many parts each customer hasn't bought: counted without making the pairs."""
+    total = R.read(spark, d, "part").agg(F.count("*").alias("all"))
+    seen = R.buy(spark, d).groupBy("user").agg(F.count("*").alias("seen"))
+    return seen.crossJoin(F.broadcast(total)).select("user", (F.col("all") - F.col("seen")).alias("unseen")).where("unseen > 0")  # one row
 
 
 @query("warm_pairs", f'with {BUY}, t as (select * from buy where {BUCKET} < 8) select count(*) as n from buy b where {BUCKET} = 9 and exists (select 1 from t where t."user" = b."user") and exists (select 1 from t where t.item = b.item)')
@@ -78,13 +75,13 @@ def warm_pairs(spark: SparkSession, d: str) -> DataFrame:
     return r.where(split_bucket() == 9).join(t.select("user").distinct(), "user", "left_semi").join(t.select("item").distinct(), "item", "left_semi").agg(F.count("*").alias("n"))
 
 
-@query("predict_with_fallback", f"""with {BUY}, t as (select * from buy where {_H} % 1000 < 30), {sql_als('t', 2, 1)}, m as (select item, avg(rating) as mean from t group by 1)
+@query("predict_with_fallback", f"""with {BUY}, t as (select * from buy where {BUCKET} < 8), {sql_als('t', 2, 1)}, m as (select item, avg(rating) as mean from t group by 1)
 select r."user", r.item, round(coalesce({sql_score(2)}, mean, (select avg(rating) from t)), 4) as score from buy r left join u1 u on u.id = r."user" left join v1 v on v.id = r.item left join m on m.item = r.item where {BUCKET.replace("item", "r.item")} = 9""")
 def predict_with_fallback(spark: SparkSession, d: str) -> DataFrame:
     from ..operators.baselines import item_mean_predict
 
     r = R.buy(spark, d)
-    t = R.subset(r, 3)
+    t = r.where(split_bucket() < 8)
     u, v = A.iterate(t, 2, LAM, 1)[0]
     plain = item_mean_predict(t, r.where(split_bucket() == 9)).withColumnRenamed("score", "mean")
     return A.predict(plain, u, v, 2, "left").select("user", "item", near(F.coalesce("score", "mean"), 4).alias("score"))
@@ -324,13 +321,13 @@ def win_session(spark: SparkSession, d: str) -> DataFrame:
     return e.groupBy("user_id", F.session_window("ts", "2 hours").alias("w")).agg(F.count("*").alias("n")).select("user_id", F.col("w.start").cast("timestamp_ntz").alias("start"), "n")
 
 
-@query("foldin_users_k2", f"""with {BUY}, t as (select * from buy where "user" % 2 = 0), {sql_als('t', 2, 1)}, n as (select * from buy where "user" % 2 = 1),
-g as (select "user" as id, sum(f0 * f0) + {LAM}e0 as a, sum(f1 * f0) as b, sum(f1 * f1) + {LAM}e0 as c, sum(rating * f0) as h0, sum(rating * f1) as h1 from n join v1 on v1.id = item group by 1)
+@query("foldin_users_k2", f"""with {BUY}, {sql_als('buy', 2, 1)}, g as (select "user" as id, sum(f0 * f0) + {LAM}e0 as a, sum(f1 * f0) as b, sum(f1 * f1) + {LAM}e0 as c, sum(rating * f0) as h0, sum(rating * f1) as h1 from buy join v1 on v1.id = item group by 1)
 select id, round((c * h0 - b * h1) / (a * c - b * b), 3) as f0, round((a * h1 - b * h0) / (a * c - b * b), 3) as f1 from g""")
 def foldin_users(spark: SparkSession, d: str) -> DataFrame:
+    """All users solved anew with the item factors fixed."""
     from ..operators.predict import fold_in
 
     r = R.buy(spark, d)
-    items = A.iterate(r.where("user % 2 = 0"), 2, LAM, 1)[0][1]
-    f = fold_in(r.where("user % 2 = 1"), items.select("id", F.array("f0", "f1").alias("f")), LAM)
+    items = A.iterate(r, 2, LAM, 1)[0][1]
+    f = fold_in(r, items.select("id", F.array("f0", "f1").alias("f")), LAM)
     return f.select("id", near(F.col("f")[0], 3).alias("f0"), near(F.col("f")[1], 3).alias("f1"))
