@@ -14,15 +14,16 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .packing import default_vocabulary, encoder
+from .shared import keep
 
 #: Lengths summed in one window; the windows' totals are summed in another.
 SPAN = 1024
 
 
-def token_lengths(docs: DataFrame, vocabulary: str | None = None, keep: Sequence[str] = ("doc_id",)) -> DataFrame:
-    """(*keep, tokens): the number of ids of each whole text, without special ones; null texts have 0."""
+def token_lengths(docs: DataFrame, vocabulary: str | None = None, carry: Sequence[str] = ("doc_id",)) -> DataFrame:
+    """(*carry, tokens): the number of ids of each whole text, without special ones; null texts have 0."""
     vocabulary = vocabulary or default_vocabulary()
-    keep = list(keep)
+    carry = list(carry)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         to_ids = encoder(vocabulary)[0]
@@ -30,10 +31,10 @@ def token_lengths(docs: DataFrame, vocabulary: str | None = None, keep: Sequence
             for lo in range(0, len(batch), 256):
                 some = batch.slice(lo, 256)
                 n = np.array([len(x) for x in to_ids([t or "" for t in some.column("_text").to_pylist()])], np.int64)
-                yield pa.RecordBatch.from_arrays([*[some.column(c) for c in keep], pa.array(n)], [*keep, "tokens"])
+                yield pa.RecordBatch.from_arrays([*[some.column(c) for c in carry], pa.array(n)], [*carry, "tokens"])
 
-    schema = ", ".join(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in keep)
-    return docs.select(*keep, F.col("text").alias("_text")).mapInArrow(run, f"{schema}{', ' if keep else ''}tokens long")
+    schema = ", ".join(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in carry)
+    return docs.select(*carry, F.col("text").alias("_text")).mapInArrow(run, f"{schema}{', ' if carry else ''}tokens long")
 
 
 def length_histogram(docs: DataFrame, vocabulary: str | None = None, by: Sequence[str] = ()) -> DataFrame:
@@ -91,4 +92,4 @@ def quantiles(sums: DataFrame, shares: Sequence[float]) -> list[int | None]:
 def token_counts(docs: DataFrame, vocabulary: str | None = None) -> DataFrame:
     """Suffix sums of all documents' lengths. Null and empty texts have length 0; repeated rows count each;
     an empty table has no rows."""
-    return suffix_sums(length_histogram(docs, vocabulary))
+    return suffix_sums(keep(length_histogram(docs, vocabulary), "token-lengths"))  # read twice, encoded once
