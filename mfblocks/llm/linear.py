@@ -125,14 +125,17 @@ class FollowTheLeader:
 def fit(rows: DataFrame, size: int, passes: int = 3, **options) -> np.ndarray:
     """Weights from rows (order long, label double, at binary of int32, value binary of float32).
 
-    The rows are a sample whose size is bounded by a parameter; one task takes them in their order.
+    The rows are a sample whose size is bounded by a parameter; one task takes them in their order,
+    of equal orders and labels one.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held = []
+        held, seen = [], set()
         for batch in batches:
-            for label, at, value in zip(*[batch.column(c).to_pylist() for c in ("label", "at", "value")], strict=True):
-                held.append((label, np.frombuffer(at, "<i4"), np.frombuffer(value, "<f4").astype(np.float64)))
+            for order, label, at, value in zip(*[batch.column(c).to_pylist() for c in ("order", "label", "at", "value")], strict=True):
+                if (order, label) not in seen:
+                    seen.add((order, label))
+                    held.append((label, np.frombuffer(at, "<i4"), np.frombuffer(value, "<f4").astype(np.float64)))
         model = FollowTheLeader(size, **options)
         for _ in range(passes):
             for label, at, value in held:
@@ -148,11 +151,26 @@ def fit(rows: DataFrame, size: int, passes: int = 3, **options) -> np.ndarray:
     return weights
 
 
-def texts(run: Callable[[np.ndarray, np.ndarray], list[np.ndarray]], keep: list[str], out: list[str]) -> Callable:
-    """A mapInArrow function: ``run`` gets chunks of whole texts and gives arrays, one entry a row."""
+def first_of_each(batch: pa.RecordBatch, seen: set, keys: list[str]) -> pa.RecordBatch:
+    """The rows whose keys are not among those seen, of equal ones the first; a sample's keys are few."""
+    new = []
+    for key in zip(*[batch.column(c).to_pylist() for c in keys], strict=True):
+        new.append(key not in seen)
+        seen.add(key)
+    return batch if all(new) else batch.filter(pa.array(new, pa.bool_()))
+
+
+def texts(run: Callable[[np.ndarray, np.ndarray], list[np.ndarray]], keep: list[str], out: list[str], once: list[str] | None = None) -> Callable:
+    """A mapInArrow function: ``run`` gets chunks of whole texts and gives arrays, one entry a row.
+
+    With ``once`` a task passes over rows that repeat these columns.
+    """
 
     def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        seen: set = set()
         for batch in batches:
+            if once:
+                batch = first_of_each(batch, seen, once)
             for lo, hi, data, at in chunks(batch.column("text")):
                 part = batch.slice(lo, hi - lo)
                 yield pa.RecordBatch.from_arrays([*[part.column(c) for c in keep], *[x if isinstance(x, pa.Array) else pa.array(x) for x in run(data, at)]], [*keep, *out])

@@ -39,14 +39,15 @@ def _sparse(data: np.ndarray, at: np.ndarray) -> list[pa.Array]:
 def train(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS) -> np.ndarray:
     sample = labelled_sample(labels, "quality", rows)  # bounded by ``rows``
     texts_of = docs.select("doc_id", "text").join(F.broadcast(sample), "doc_id").select("order", "label", "text")
-    return fit(texts_of.mapInArrow(texts(_sparse, ["order", "label"], ["at", "value"]), "order long, label double, at binary, value binary"), (1 << BITS) + 1)
+    return fit(texts_of.mapInArrow(texts(_sparse, ["order", "label"], ["at", "value"], once=["order", "label"]), "order long, label double, at binary, value binary"), (1 << BITS) + 1)
 
 
 def score_quality(docs: DataFrame, labels: DataFrame, threshold: float = 0.3, rows: int = SAMPLE_ROWS) -> DataFrame:
     """(doc_id, held_out, score, predicted) for every row; a text without words scores by the constant.
 
-    Repeated rows score alike. Without usable labels every score is 0.5. A label row without its
-    document, or a document without label, changes nothing.
+    Repeated rows score alike, and of rows that share a doc_id one is learned from. Without usable
+    labels every score is 0.5. A label row without its document, or a document without label,
+    changes nothing.
     """
     weights = train(docs, labels, rows)
 

@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .linear import BITS, SAMPLE_ROWS, distinct, fit, held_out, prefix_hashes, texts
+from .linear import BITS, SAMPLE_ROWS, distinct, first_of_each, fit, held_out, prefix_hashes, texts
 from .quality import labelled_sample
 from .shared import keep
 from .textbytes import chunks
@@ -40,10 +40,12 @@ def mine(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS, voters: in
     beginnings of one word do not take all places.
     """
     sample = labelled_sample(labels, "toxic", rows)  # bounded by ``rows``
-    known = docs.select("doc_id", "text").join(F.broadcast(sample), "doc_id").select("label", "text")
+    known = docs.select("doc_id", "text").join(F.broadcast(sample), "doc_id").select("order", "label", "text")
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        seen: set = set()
         for batch in batches:
+            batch = first_of_each(batch, seen, ["order", "label"])
             label = batch.column("label").to_numpy() > 0
             for lo, hi, data, at in chunks(batch.column("text")):
                 h, row = distinct(*prefix_hashes(data, at))
@@ -73,8 +75,9 @@ def mine(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS, voters: in
         fires[row[hit], order[place[hit]]] = True
         return [pa.array([x.tobytes() for x in np.packbits(fires, axis=1)], pa.binary())]
 
-    toxic = known.where("label > 0").mapInArrow(texts(where, [], ["fires"]), "fires binary").collect()  # at most ``rows`` masks
-    fires = np.unpackbits(np.array([np.frombuffer(r.fires, np.uint8) for r in toxic]), axis=1)[:, : len(best)].astype(float)
+    toxic = known.where("label > 0").mapInArrow(texts(where, ["order"], ["fires"], once=["order"]), "order long, fires binary")
+    masks = {r.order: r.fires for r in toxic.orderBy("order", "fires").limit(rows).collect()}  # at most ``rows``
+    fires = np.unpackbits(np.array([np.frombuffer(m, np.uint8) for m in masks.values()]), axis=1)[:, : len(best)].astype(float)
     chosen: list[int] = []
     need = np.ones(len(fires))
     while len(chosen) < min(voters, len(best)):
@@ -189,7 +192,7 @@ def train(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS) -> tuple[
         return [label, pa.array([x.tobytes() for x in ids], pa.binary()), pa.array([np.ones(len(x), "<f4").tobytes() for x in ids], pa.binary())]
 
     sample = docs.where(drawn & ~held_out()).select(order.alias("order"), "text")
-    rows_ = sample.mapInArrow(texts(soft, ["order"], ["label", "at", "value"]), "order long, label double, at binary, value binary").limit(rows)
+    rows_ = sample.mapInArrow(texts(soft, ["order"], ["label", "at", "value"], once=["order"]), "order long, label double, at binary, value binary").orderBy("order", "at").limit(rows)
     weights = fit(rows_, (1 << BITS) + 1, passes=3, alpha=0.1, l1=3.0)
     return lexicon, model, weights
 
@@ -205,8 +208,8 @@ def _scores(data: np.ndarray, at: np.ndarray, weights: np.ndarray) -> np.ndarray
 def score_toxicity(docs: DataFrame, labels: DataFrame, threshold: float = 0.5, rows: int = SAMPLE_ROWS) -> DataFrame:
     """(doc_id, held_out, score, predicted) for every row; a text without words scores by the constant.
 
-    Repeated rows score alike. Without labels of both classes there are no lexicon voters, and what
-    is left of the model decides.
+    Repeated rows score alike, and a task learns from one of its rows that share a doc_id. Without
+    labels of both classes there are no lexicon voters, and what is left of the model decides.
     """
     weights = train(docs, labels, rows)[2]
     kind = docs.schema["doc_id"].dataType.simpleString()

@@ -60,6 +60,18 @@ def test_labels_of_held_out_rows_change_nothing(spark):
         assert a == b
 
 
+def test_a_key_of_most_rows_is_learned_from_once(spark):
+    rng = random.Random(5)
+    once = [(i, words(rng, 40) + (" vile scoundrel" if i % 3 == 0 else "")) for i in range(120)]
+    labels = spark.createDataFrame([(i, int(i % 3 > 0), int(i % 3 == 0)) for i in range(120)], "doc_id long, quality int, toxic int")
+    hot = next(i for i in range(0, 120, 3) if zlib.crc32(str(i).encode()) % 5)
+    many = spark.createDataFrame(once + [once[hot]] * 400, "doc_id long, text string").repartition(7)
+    a, b = [{r.doc_id: r.score for r in quality.score_quality(d, labels).collect()} for d in (spark.createDataFrame(once, many.schema), many)]
+    assert a == b
+    scored = toxicity.score_toxicity(many, labels).collect()
+    assert len(scored) == 520 and sum(r.predicted != (r.doc_id % 3 == 0) for r in scored) < 10
+
+
 def test_leader_learns():
     rng = np.random.default_rng(0)
     m = linear.FollowTheLeader(10, l1=0.1)
