@@ -32,7 +32,7 @@ LENGTH = 200
 GRAM = 32
 HOT = 4096
 BLOCK_BYTES = 1 << 20
-#: The key of rows whose doc_id is null.
+#: Where rows whose doc_id is null stand in the order of documents.
 NO_ID = -(1 << 63)
 _U = np.uint64
 _PLACE = _U(0xFFFFFFFF)
@@ -152,15 +152,21 @@ def runs(data: np.ndarray, at: np.ndarray, length: int = LENGTH, gram: int = GRA
 
 
 def _id(docs: DataFrame) -> Column:
-    return F.coalesce(docs["doc_id"].cast("long"), F.lit(NO_ID))
+    """A row's identity: its key and its text, so that no key, however frequent, is one large document."""
+    return F.xxhash64(docs["doc_id"], docs["text"])
 
 
-def _records(docs: DataFrame) -> DataFrame:
-    """(id, gram, key, n, place): for each document and context, how often, and where its anchor stands first."""
+def _doc(docs: DataFrame, later: bool) -> Column:
+    """What documents are ordered by; where no copy comes first, nothing."""
+    return F.lit(0).cast("long") if later else F.coalesce(docs["doc_id"].cast("long"), F.lit(NO_ID))
+
+
+def _records(docs: DataFrame, later: bool) -> DataFrame:
+    """(doc, id, gram, key, n, place): for each document and context, how often, and where its anchor stands first."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            ids = batch.column("id").to_numpy()
+            ids, doc = batch.column("id").to_numpy(), batch.column("doc").to_numpy()
             for lo, _, data, at in chunks(batch.column("text")):
                 r = runs(data, at)
                 order = np.lexsort((r["place"], r["key"], r["row"]))
@@ -169,9 +175,9 @@ def _records(docs: DataFrame) -> DataFrame:
                 new[1:] = (row[1:] != row[:-1]) | (key[1:] != key[:-1])
                 head = np.flatnonzero(new)
                 place = r["place"][order][head] - at[row[head]]
-                yield pa.RecordBatch.from_arrays([pa.array(x) for x in (ids[lo + row[head]], r["gram"][order][head], key[head], np.diff(np.append(head, len(row))), place)], ["id", "gram", "key", "n", "place"])
+                yield pa.RecordBatch.from_arrays([pa.array(x) for x in (doc[lo + row[head]], ids[lo + row[head]], r["gram"][order][head], key[head], np.diff(np.append(head, len(row))), place)], ["doc", "id", "gram", "key", "n", "place"])
 
-    return docs.select(_id(docs).alias("id"), "text").mapInArrow(run, "id long, gram long, key long, n long, place long")
+    return docs.select(_doc(docs, later).alias("doc"), _id(docs).alias("id"), "text").mapInArrow(run, "doc long, id long, gram long, key long, n long, place long")
 
 
 def _spot(key: np.ndarray, ids: np.ndarray, place: np.ndarray) -> np.ndarray:
@@ -179,7 +185,7 @@ def _spot(key: np.ndarray, ids: np.ndarray, place: np.ndarray) -> np.ndarray:
 
 
 def _contexts(docs: DataFrame, classes: DataFrame) -> DataFrame:
-    """(id, place, key, lead, context) at the first place of each of these classes, and at few others."""
+    """(id, place, key, context) at the first place of each of these classes, and at few others."""
     wanted = bitmap(classes.select(F.col("key").bitwiseXOR(F.shiftleft("first.id", 20)).bitwiseXOR(F.col("first.place")).alias("spot")), "spot")
     shared = docs.sparkSession.sparkContext.broadcast(wanted)
 
@@ -190,11 +196,10 @@ def _contexts(docs: DataFrame, classes: DataFrame) -> DataFrame:
                 r = runs(data, at)
                 own, place = ids[lo + r["row"]], r["place"] - at[r["row"]]
                 some = has_bits(shared.value, _spot(r["key"], own, place))
-                lead = (r["place"] - r["first"])[some]
                 context = [data[a:b].tobytes() for a, b in zip(r["first"][some], r["last"][some] + LENGTH, strict=True)]
-                yield pa.RecordBatch.from_arrays([pa.array(own[some]), pa.array(place[some]), pa.array(r["key"][some]), pa.array(lead), pa.array(context, pa.binary())], ["id", "place", "key", "lead", "context"])
+                yield pa.RecordBatch.from_arrays([pa.array(own[some]), pa.array(place[some]), pa.array(r["key"][some]), pa.array(context, pa.binary())], ["id", "place", "key", "context"])
 
-    return docs.select(_id(docs).alias("id"), "text").mapInArrow(run, "id long, place long, key long, lead long, context binary")
+    return docs.select(_id(docs).alias("id"), "text").mapInArrow(run, "id long, place long, key long, context binary")
 
 
 def _spans(flags: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -206,7 +211,7 @@ def _blocks(rows: DataFrame, later: bool) -> DataFrame:
     """(key, lo, hi): spans of windows, counted from the run's first, that repeat; from rows sorted by gram."""
 
     def solve(held: list[tuple]) -> pa.RecordBatch:
-        held.sort(key=lambda x: x[2:4])  # by first place in the corpus
+        held.sort(key=lambda x: x[2:5])  # by first place in the corpus
         data = np.frombuffer(b"".join(x[1] for x in held), np.uint8)
         size = np.array([len(x[1]) for x in held], np.int64)
         at = np.concatenate([[0], np.cumsum(size)])
@@ -227,7 +232,7 @@ def _blocks(rows: DataFrame, later: bool) -> DataFrame:
         ready = size = 0  # rows of ended grams, bytes held
         gram = None
         for batch in batches:
-            for g, *row in zip(*[batch.column(c).to_pylist() for c in ("gram", "key", "context", "id", "place")], strict=True):
+            for g, *row in zip(*[batch.column(c).to_pylist() for c in ("gram", "key", "context", "doc", "id", "place")], strict=True):
                 if g != gram:
                     if size > BLOCK_BYTES:
                         yield solve(held)
@@ -238,7 +243,7 @@ def _blocks(rows: DataFrame, later: bool) -> DataFrame:
         if held:
             yield solve(held)
 
-    return rows.repartition("gram").sortWithinPartitions("gram").select("gram", "key", "context", "id", "place").mapInArrow(run, "key long, lo array<long>, hi array<long>")
+    return rows.repartition("gram").sortWithinPartitions("gram").select("gram", "key", "context", "doc", "id", "place").mapInArrow(run, "key long, lo array<long>, hi array<long>")
 
 
 def _by_window(rows: DataFrame, later: bool) -> DataFrame:
@@ -251,10 +256,10 @@ def _by_window(rows: DataFrame, later: bool) -> DataFrame:
                 hashes = [Hasher(np.frombuffer(x, np.uint8)).every(LENGTH).view(np.int64) for x in part.column("context").to_pylist()]
                 of = pa.array(np.repeat(np.arange(len(hashes)), [len(h) for h in hashes]))
                 window = pa.array(np.concatenate([np.arange(len(h)) for h in hashes]))
-                yield pa.RecordBatch.from_arrays([*[part.column(c).take(of) for c in ("key", "id", "place")], window, pa.array(np.concatenate(hashes))], ["key", "id", "place", "window", "hash"])
+                yield pa.RecordBatch.from_arrays([*[part.column(c).take(of) for c in ("key", "doc", "id", "place")], window, pa.array(np.concatenate(hashes))], ["key", "doc", "id", "place", "window", "hash"])
 
-    windows = rows.select("key", "id", "place", "context").mapInArrow(run, "key long, id long, place long, window long, hash long")
-    first = windows.groupBy("hash").agg(F.count("*").alias("n"), F.min(F.struct("id", "place", "key")).alias("f")).where("n > 1")
+    windows = rows.select("key", "doc", "id", "place", "context").mapInArrow(run, "key long, doc long, id long, place long, window long, hash long")
+    first = windows.groupBy("hash").agg(F.count("*").alias("n"), F.min(F.struct("doc", "id", "place", "key")).alias("f")).where("n > 1")
     hit = windows.join(first, "hash") if later else windows.join(first, "hash").where("key <> f.key")
     spans = hit.groupBy("key").agg(F.sort_array(F.collect_list("window")).alias("w"))  # a run has at most LENGTH - GRAM + 1
     return spans.select("key", F.col("w").alias("lo"), F.transform("w", lambda x: x + 1).alias("hi"))
@@ -266,13 +271,13 @@ def _flags(docs: DataFrame, later: bool) -> tuple[DataFrame, np.ndarray]:
     A mark (key, whole, lo, hi) holds wherever the context stands in the document. ``whole`` is 0, 1,
     or, if only later copies go, 2 where the document's first place is the corpus's.
     """
-    records = keep(_records(docs), "suffix-runs")
-    classes = records.groupBy("key").agg(F.first("gram").alias("gram"), F.sum("n").alias("n"), F.min(F.struct("id", "place")).alias("first"))
+    records = keep(_records(docs, later), "suffix-runs")
+    classes = records.groupBy("key").agg(F.first("gram").alias("gram"), F.sum("n").alias("n"), F.min(F.struct("doc", "id", "place")).alias("first"))
     classes = keep(classes, "suffix-classes")
     grams = classes.groupBy("gram").agg(F.count("*").alias("contexts")).where("contexts > 1")
     several = keep(classes.join(grams, "gram"), "suffix-several")
     texts = _contexts(docs, several).join(several, "key").where("id = first.id and place = first.place").dropDuplicates(["key"])
-    texts = keep(texts.select("gram", "key", "id", "place", "lead", "context", "contexts"), "suffix-contexts")
+    texts = keep(texts.select("gram", "key", F.col("first.doc").alias("doc"), "id", "place", "context", "contexts"), "suffix-contexts")
     spans = _blocks(texts.where(F.col("contexts") <= HOT), later)
     if several.where(F.col("contexts") > HOT).limit(1).count():
         spans = spans.unionAll(_by_window(texts.where(F.col("contexts") > HOT), later))
@@ -280,7 +285,8 @@ def _flags(docs: DataFrame, later: bool) -> tuple[DataFrame, np.ndarray]:
     marks = keep(whole.join(spans, "key", "full").select("key", F.coalesce("whole", F.lit(0)).alias("whole"), "first", "lo", "hi"), "suffix-marks")
     one = F.when((F.col("whole") == 1) & F.lit(not later) & (F.col("first.id") == F.col("id")) & (F.col("first.place") == F.col("place")), 2).otherwise(F.col("whole"))
     found = records.join(marks, "key").withColumn("whole", one).where("whole = 1 or lo is not null or (whole = 2 and n > 1)")
-    marked = keep(found.groupBy("id").agg(F.collect_list(F.struct("key", "whole", "place", "lo", "hi")).alias("marks")), "suffix-marked")
+    # of one text: rows that repeat it give the same marks
+    marked = keep(found.groupBy("id").agg(F.collect_set(F.struct("key", "whole", "place", "lo", "hi")).alias("marks")), "suffix-marked")
     return marked, bitmap(marked, "id")
 
 
@@ -369,8 +375,8 @@ def _characters(x: bytes, lo: np.ndarray, hi: np.ndarray) -> bytes:
 def without_later_copies(docs: DataFrame) -> DataFrame:
     """The rows of docs; of each 200-byte string that repeats, the first by (doc_id, place) stays.
 
-    Spans shrink to whole characters. Null texts stay null. Rows of one doc_id are one document whose
-    copies of a context all count as its first.
+    Spans shrink to whole characters. Null texts stay null. Rows of one doc_id are documents of their
+    own, in an order that their texts decide; only rows that repeat both count as one.
     """
     columns = docs.columns
 

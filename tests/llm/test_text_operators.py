@@ -15,7 +15,7 @@ from mfblocks.llm import jaccard, mixing, packing, sharding, suffix, textbytes,
 from mfblocks.llm.components import connected_components
 
 from . import brute
-from .conftest import SCHEMA
+from .conftest import SCHEMA, words
 
 
 def rows_of(df, *columns):
@@ -145,6 +145,21 @@ def test_first_copy_stays(docs, corpus, monkeypatch, hot):
     assert got == want
 
 
+@pytest.mark.parametrize("hot", [4096, 1])
+def test_documents_of_one_key_keep_one_copy(spark, monkeypatch, hot):
+    """Of texts that share a doc_id, or have none, each is a document of its own."""
+    monkeypatch.setattr(suffix, "HOT", hot)
+    rng = random.Random(8)
+    passage = words(rng, 80)
+    texts = [words(rng, 30) + " " + passage + " " + words(rng, 30) for _ in range(9)]
+    rows = [(None if i % 3 == 0 else 4, t) for i, t in enumerate(texts)]
+    out = [r.text for r in suffix.without_later_copies(spark.createDataFrame(rows, "doc_id long, text string").repartition(4)).collect()]
+    assert len(out) == 9 and sum(passage in t for t in out) == 1
+    assert all(t in texts or len(t.encode()) <= 400 + 30 * 18 for t in out)
+    found = suffix.repeated_bytes(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert all(r.n_spans == 1 and r.n_removed >= len(passage.encode()) for r in found)
+
+
 def test_suffix_edges(spark, empty):
     assert suffix.repeated_bytes(empty).collect() == []
     x = "ab" * 150
