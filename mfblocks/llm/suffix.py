@@ -41,29 +41,47 @@ _PLACE = _U(0xFFFFFFFF)
 # arrays over one block ----------------------------------------------------------------------
 
 
-def suffix_order(data: np.ndarray, starts: np.ndarray, depth: int) -> tuple[np.ndarray, np.ndarray]:
+def suffix_order(data: np.ndarray, starts: np.ndarray, depth: int, least: int = 1) -> tuple[np.ndarray, np.ndarray]:
     """The starts in the order of their first ``depth`` bytes (8 at least), ties by place, and the common
-    bytes of each with the one before, ``depth`` at most. Each start has ``depth`` bytes after it.
+    bytes of each with the one before: ``depth`` at most, and 0 where they are under ``least`` and that
+    is ``depth``. The starts rise, and each has ``depth`` bytes after it.
 
-    Ranks of 8 bytes come from one sort, those of twice as many from pairs of ranks.
+    Ranks of 8 bytes come from one sort, those of three times as many from triples of ranks (of pairs,
+    where a word can't hold three); the last ones are those of the starts alone.
     """
     n = len(data)
     padded = np.concatenate([data, np.zeros(8, np.uint8)]).astype(_U)
     word = np.zeros(n, _U)
     for t in range(8):
         word = (word << _U(8)) | padded[t : t + n]
-    ranks = [(8, np.unique(word, return_inverse=True)[1].astype(np.int64))]
-    while ranks[-1][0] < depth:
-        have, r = ranks[-1]
-        step = min(have, depth - have)
-        later = np.zeros(n, np.int64)
-        later[: n - step] = r[step:] + 1
-        ranks.append((have + step, np.unique(r * (n + 1) + later, return_inverse=True)[1].astype(np.int64)))
-    order = starts[np.lexsort((starts, ranks[-1][1][starts]))]
+    ranks: list[tuple[int, np.ndarray]] = []
+    have, r = 8, np.unique(word, return_inverse=True)[1].astype(np.int64)
+    last = r[starts]
+    while have < depth:
+        ranks.append((have, r))
+        base = int(r.max(initial=0)) + 2
+        reach = min(have * (3 if base**3 < 1 << 63 else 2), depth)
+        offs = [min(t, reach - have) for t in range(have, reach, have)]
+        if reach == depth:
+            last = r[starts]
+            for off in offs:
+                last = last * base + r[starts + off]
+            break
+        key = r
+        for off in offs:
+            later = np.zeros(n, np.int64)
+            later[: max(0, n - off)] = r[off:] + 1
+            key = key * base + later
+        have, r = reach, np.unique(key, return_inverse=True)[1].astype(np.int64)
+        last = r[starts]
+    by = np.argsort(last, kind="stable")
+    order, last = starts[by], last[by]
     a, b = order[:-1], order[1:]
-    common = np.where(ranks[-1][1][a] == ranks[-1][1][b], depth, 0)
+    common = np.where(last[1:] == last[:-1], depth, 0)
+    if least >= depth:
+        return order, np.concatenate([[0], common]).astype(np.int64)
     off = np.zeros(len(a), np.int64)
-    for size, r in reversed(ranks[:-1]):
+    for size, r in reversed(ranks):
         while True:
             ok = (off + size <= depth) & (common == 0)
             ok[ok] = r[a[ok] + off[ok]] == r[b[ok] + off[ok]]
@@ -106,7 +124,7 @@ def previous_factor(order: np.ndarray, lcp: np.ndarray, least: int = 1) -> dict[
 
 def repeated_windows(data: np.ndarray, starts: np.ndarray, length: int = LENGTH, later: bool = True) -> np.ndarray:
     """Which of the starts, rising, have an equal window at an earlier start (or, with ``later``, at any other)."""
-    order, lcp = suffix_order(data, starts, length)
+    order, lcp = suffix_order(data, starts, length, least=length)
     found = np.fromiter(previous_factor(order, lcp, length), np.int64)
     if later:
         mirrored = np.fromiter(previous_factor(-order, lcp, length), np.int64)
