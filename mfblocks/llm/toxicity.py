@@ -191,8 +191,10 @@ def train(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS) -> tuple[
         ids = [np.append(place[a:b], 1 << BITS).astype("<i4") for a, b in zip(cut[:-1], cut[1:], strict=True)]
         return [label, pa.array([x.tobytes() for x in ids], pa.binary()), pa.array([np.ones(len(x), "<f4").tobytes() for x in ids], pa.binary())]
 
-    sample = docs.where(drawn & ~held_out()).select(order.alias("order"), "text")
-    rows_ = sample.mapInArrow(texts(soft, ["order"], ["label", "at", "value"], once=["order"]), "order long, label double, at binary, value binary").orderBy("order", "at").limit(rows)
+    # the sample's keys are the first by order; of longs alone, so that no task sorts features
+    keys = docs.where(drawn & ~held_out()).select(order.alias("order")).distinct().orderBy("order").limit(rows)
+    sample = docs.where(drawn & ~held_out() & (order <= F.lit(keys.agg(F.max("order")).first()[0]).cast("long"))).select(order.alias("order"), "text")
+    rows_ = sample.mapInArrow(texts(soft, ["order"], ["label", "at", "value"], once=["order"]), "order long, label double, at binary, value binary")
     weights = fit(rows_, (1 << BITS) + 1, passes=3, alpha=0.1, l1=3.0)
     return lexicon, model, weights
 
