@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -172,12 +174,22 @@ def rmse_grouping_sets(spark: SparkSession, d: str) -> DataFrame:
 
 @query("event_pivot", """select user_id as "user", event_type as item, count(*) as n, round(sum(value), 4) as total from events group by 1, 2""")
 def event_pivot(spark: SparkSession, d: str) -> DataFrame:
-    """Pivoted to a dense row per user, then back to cells."""
-    e = R.read(spark, d, "events")
-    kinds = [r[0] for r in e.select("event_type").distinct().orderBy("event_type").limit(64).collect()]  # columns of the pivot
-    wide = e.groupBy(F.col("user_id").alias("user")).pivot("event_type", kinds).agg(F.count("value").alias("n"), F.sum("value").alias("total"))
-    cells = F.explode(F.array(*[F.struct(F.lit(k).alias("item"), F.col(f"`{k}_n`").alias("n"), F.col(f"`{k}_total`").alias("total")) for k in kinds])).alias("x")
-    return wide.select("user", cells).select("user", "x.item", "x.n", near(F.col("x.total"), 4).alias("total")).where("n > 0")
+    """Pivoted to dense rows per user, then back to cells."""
+    return pivoted(R.read(spark, d, "events"))
+
+
+def pivoted(e: DataFrame, wide: int = 64) -> DataFrame:
+    """(user, item, n, total) of every user and event type, null ones too: pivots of so many types each, until none is left."""
+    kinds = [r[0] for r in e.select("event_type").distinct().orderBy("event_type").collect()] or [None]  # columns of the pivots
+    cells = [_cells(e, kinds[i : i + wide]) for i in range(0, len(kinds), wide)]
+    return reduce(DataFrame.unionAll, cells)
+
+
+def _cells(e: DataFrame, kinds: list[str | None]) -> DataFrame:
+    dense = e.groupBy(F.col("user_id").alias("user")).pivot("event_type", kinds).agg(F.count(F.lit(1)).alias("n"), F.sum("value").alias("total"))
+    dense = dense.toDF("user", *[f"{c}{i}" for i in range(len(kinds)) for c in ("n", "total")])  # by place: types may be null or any text
+    cells = F.explode(F.array(*[F.struct(F.lit(k).cast("string").alias("item"), F.col(f"n{i}").alias("n"), F.col(f"total{i}").alias("total")) for i, k in enumerate(kinds)])).alias("x")
+    return dense.select("user", cells).select("user", "x.item", "x.n", near(F.col("x.total"), 4).alias("total")).where("n > 0")
 
 
 # windows, order, sets ----------------------------------------------------------------------

@@ -34,6 +34,21 @@ def test_oracle(spark, duck, tiny, name):
     assert got == want
 
 
+@pytest.mark.parametrize("rows", [
+    [(u, f"t{i:03}", float(i)) for i in range(130) for u in (1, 2)],
+    [(1, "a", 1.0), (1, "a", None), (1, "b", None), (1, None, 2.0), (2, None, None), (None, "a`b.c", 1.0), (2, "null", 3.0)],
+    [],
+], ids=["over 64 types", "null types and values", "no rows"])
+def test_event_pivot_keeps_every_cell(spark, tmp_path, rows):
+    spark.createDataFrame(rows, "user_id long, event_type string, value double").write.parquet(str(tmp_path / "events.parquet"))
+    want = {}
+    for u, t, v in rows:
+        n, total = want.get((u, t), (0, None))
+        want[u, t] = (n + 1, total if v is None else (total or 0.0) + v)
+    got = QUERIES["event_pivot"](spark, str(tmp_path)).collect()
+    assert len(got) == len(want) and {(r["user"], r["item"]): (r["n"], r["total"]) for r in got} == want
+
+
 def test_entry_has_all(spark):
     import __spark_entry__ as e
 
