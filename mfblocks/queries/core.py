@@ -79,6 +79,14 @@ def predict_k2(spark: SparkSession, d: str) -> DataFrame:
     return rounded(A.predict(r.where(split_bucket() == 9), users, items, 2), 5, "score").select("user", "item", "score")
 
 
+@query("predict_all_k2", f'with {BUY}, {sql_als("buy", 2, 1)} select r."user", r.item, round({sql_score(2)}, 5) as score from buy r join u1 u on u.id = r."user" join v1 v on v.id = r.item')
+def predict_all_k2(spark: SparkSession, d: str) -> DataFrame:
+    """Every pair of the ratings scored; predict_k2 keeps to the tenth of them that its SQL names."""
+    r = R.buy(spark, d)
+    users, items = A.iterate(r, 2, LAM, 1)[0]
+    return rounded(A.predict(r, users, items, 2), 5, "score").select("user", "item", "score")
+
+
 @query("precision_gap")
 def precision_gap(spark: SparkSession, d: str) -> DataFrame:
     """How far single-precision factors end from double ones."""

@@ -49,6 +49,13 @@ def test_event_pivot_keeps_every_cell(spark, tmp_path, rows):
     assert len(got) == len(want) and {(r["user"], r["item"]): (r["n"], r["total"]) for r in got} == want
 
 
+def test_every_pair_is_predicted(spark, tiny):
+    pairs = R.buy(spark, tiny).select("user", "item")
+    scored = QUERIES["predict_all_k2"](spark, tiny).where("score is not null").select("user", "item")
+    assert pairs.exceptAll(scored).count() == 0 and scored.exceptAll(pairs).count() == 0
+    assert QUERIES["predict_k2"](spark, tiny).select("user", "item").exceptAll(scored).count() == 0
+
+
 def test_entry_has_all(spark):
     import __spark_entry__ as e
 
