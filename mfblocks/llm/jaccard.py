@@ -323,7 +323,7 @@ def _sets_of(table: pa.Table) -> tuple[list[int], list[int], list[np.ndarray], l
 
 
 def _joined(members: DataFrame, docs: DataFrame) -> DataFrame:
-    """(key, component_id): for candidate components (root, key, doc_id, n), the least doc_id each set reaches.
+    """(key, component_id, head): for candidate components (root, key, doc_id, n), the least doc_id each set reaches, and the least key that has it.
 
     A component goes to one place if its sets are small enough together, else it is dealt to several.
     """
@@ -335,12 +335,15 @@ def _joined(members: DataFrame, docs: DataFrame) -> DataFrame:
     def solve(key: tuple, table: pa.Table) -> pa.Table:
         keys, ids, sets, _ = _sets_of(table)
         root = join_sets(sets)[0]
-        least = np.full(len(sets), np.iinfo(np.int64).max)
-        np.minimum.at(least, root, np.array(ids, np.int64))
-        return pa.table({"key": pa.array(keys, pa.int64()), "component_id": pa.array(least[root], pa.int64())})
+        least, head = np.full((2, len(sets)), np.iinfo(np.int64).max)
+        id_of, key_of = np.array(ids, np.int64), np.array(keys, np.int64)
+        np.minimum.at(least, root, id_of)
+        first = id_of == least[root]
+        np.minimum.at(head, np.asarray(root)[first], key_of[first])
+        return pa.table({"key": pa.array(keys, pa.int64()), "component_id": pa.array(least[root], pa.int64()), "head": pa.array(head[root], pa.int64())})
 
     texts = _likely(docs, members)
-    found = texts.join(small, "doc_id").select("root", "key", "doc_id", "text").groupBy("root").applyInArrow(solve, "key long, component_id long")
+    found = texts.join(small, "doc_id").select("root", "key", "doc_id", "text").groupBy("root").applyInArrow(solve, "key long, component_id long, head long")
     return found.unionAll(_joined_in_parts(members.join(large, "root"), texts)) if some else found
 
 
@@ -378,8 +381,8 @@ def _joined_in_parts(members: DataFrame, texts: DataFrame) -> DataFrame:
         links = links.unionAll(of_part.unionAll(of_rest).groupBy("root", "part", "block").applyInArrow(edges, "a long, b long"))
         label = connected_components(links).select(F.col("node").alias("key"), F.col("root").alias("label"))
     found = rows.select("key", "doc_id").join(label, "key", "left").withColumn("label", F.coalesce("label", "key"))
-    least = found.groupBy("label").agg(F.min("doc_id").alias("component_id"))
-    return found.join(least, "label").select("key", "component_id").distinct()
+    least = found.groupBy("label").agg(F.min(F.struct("doc_id", "key")).alias("least"))
+    return found.join(least, "label").select("key", F.col("least.doc_id").alias("component_id"), F.col("least.key").alias("head")).distinct()
 
 
 def near_duplicates(docs: DataFrame) -> DataFrame:
@@ -389,6 +392,11 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     linked with nothing; rows with a null doc_id neither, and their component is null. Repeated
     rows are one class.
     """
+    return _grouped(docs).drop("head_id")
+
+
+def _grouped(docs: DataFrame) -> DataFrame:
+    """The same, with the class that stands for the component (head_id): components may share their least doc_id."""
     found = keep(_summaries(docs), "jaccard-sets")
     slim = found.where("block is null").select("doc_id", "n", "key")
     sketch = add_blocks(found.where("block is not null").select("block", "cells"), 1 << SKETCH_BITS, "int32")
@@ -400,21 +408,22 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     candidates = connected_components(_list_edges(postings, spread))
     members = keep(candidates.join(classes, candidates["node"] == classes["key"]).select("root", "key", "doc_id", "n"), "jaccard-members")
     links = _joined(members, docs)
-    labels = keep(classes.join(links, "key", "left").select("key", F.coalesce("component_id", "doc_id").alias("component_id")), "jaccard-labels")
-    linked = slim.where("n > 0 and doc_id is not null").join(labels, "key").select("doc_id", "n", "component_id", "key")
-    alone = slim.where("n = 0 or doc_id is null").select("doc_id", "n", F.col("doc_id").alias("component_id"), "key")
-    return linked.unionAll(alone).select("doc_id", F.col("n").alias("n_shingles"), "component_id", F.col("key").alias("class_id"))
+    labels = keep(classes.join(links, "key", "left").select("key", F.coalesce("component_id", "doc_id").alias("component_id"), F.coalesce("head", "key").alias("head")), "jaccard-labels")
+    linked = slim.where("n > 0 and doc_id is not null").join(labels, "key").select("doc_id", "n", "component_id", "key", "head")
+    alone = slim.where("n = 0 or doc_id is null").select("doc_id", "n", F.col("doc_id").alias("component_id"), "key", F.col("key").alias("head"))
+    return linked.unionAll(alone).select("doc_id", F.col("n").alias("n_shingles"), "component_id", F.col("key").alias("class_id"), F.col("head").alias("head_id"))
 
 
 def one_of_each_group(docs: DataFrame) -> DataFrame:
-    """The rows of docs without all but one of each group of near copies: the one with the least doc_id.
+    """The rows of docs without all but one of each group of near copies: the one with the least doc_id, and of
+    several with that doc_id the one of the least class.
 
     Rows that are linked with nothing stay, those without words or doc_id too. Of rows that repeat
     doc_id and words one stays. Only documents that something was decided about are moved.
     """
-    found = keep(near_duplicates(docs), "jaccard-groups")
-    decided = found.where("class_id <> 0 and doc_id is not null").groupBy("doc_id", "class_id").agg(F.count("*").alias("n"), F.min("component_id").alias("component"))
-    decided = keep(decided.where("n > 1 or component <> doc_id").select(F.col("doc_id").alias("_doc"), F.col("class_id").alias("_of"), "component"), "jaccard-decided")
+    found = keep(_grouped(docs), "jaccard-groups")
+    decided = found.where("class_id <> 0 and doc_id is not null").groupBy("doc_id", "class_id").agg(F.count("*").alias("n"), F.min("component_id").alias("component"), F.min("head_id").alias("head"))
+    decided = keep(decided.where("n > 1 or component <> doc_id or head <> class_id").select(F.col("doc_id").alias("_doc"), F.col("class_id").alias("_of"), "component", "head"), "jaccard-decided")
     shared = docs.sparkSession.sparkContext.broadcast(bitmap(decided, "_doc"))
     key = docs.withColumn("_id", F.col("doc_id").cast("long"))
 
@@ -438,5 +447,5 @@ def one_of_each_group(docs: DataFrame) -> DataFrame:
     rest = key.mapInArrow(split(False), ddl)
     touched = key.mapInArrow(split(True), ddl + ", _class long").join(decided, (F.col("_id") == F.col("_doc")) & (F.col("_class") == F.col("_of")), "left")
     stays = touched.where("component is null").select(*docs.columns)
-    first = touched.where("component = _id").dropDuplicates(["_id", "_class"]).select(*docs.columns)
+    first = touched.where("component = _id and head = _class").dropDuplicates(["_id", "_class"]).select(*docs.columns)
     return rest.select(*docs.columns).unionAll(stays).unionAll(first)

@@ -64,6 +64,20 @@ def test_one_of_each_group(docs, corpus):
     assert all(tuple(r) == by_id[r.doc_id] for r in kept.collect())
 
 
+@pytest.mark.parametrize("place", [None, 60])
+def test_one_of_each_group_with_a_shared_key(spark, monkeypatch, place):
+    """Near copies that share one doc_id are one group; other texts with that doc_id are not."""
+    if place:
+        monkeypatch.setattr(jaccard, "PLACE_SHINGLES", place)
+    rng = random.Random(5)
+    base, other = [[f"w{rng.randrange(10**6)}" for _ in range(60)] for _ in range(2)]
+    near = lambda words, i: " ".join([*words[:-1], f"end{i}"])
+    rows = [(1, near(base, i)) for i in range(5)] + [(1, near(other, i)) for i in range(3)] + [(7, near(base, 9)), (1, near(base, 2)), (1, "quite another text with words of its own")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    kept = [(r.doc_id, r.text.split(" ")[0]) for r in jaccard.one_of_each_group(docs).collect()]
+    assert sorted(kept) == sorted([(1, base[0]), (1, other[0]), (1, "quite")])
+
+
 @given(st.lists(st.lists(st.integers(0, 14), min_size=1, max_size=14), min_size=1, max_size=25), st.sampled_from([50, 80, 90]))
 @settings(max_examples=150, deadline=None)
 def test_join_sets_is_exact(lists, percent):
