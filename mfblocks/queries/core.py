@@ -174,8 +174,9 @@ def ccd_stale1(spark: SparkSession, d: str) -> DataFrame:
 @query("sched_priority", f"""with {BUY}, {sql_als('buy', 1, 2)}, c as (select u1.id, abs(u2.f0 - u1.f0) as change from u1 join u2 on u1.id = u2.id), q as (select *, row_number() over (order by round(change, 6) desc, id) as place, count(*) over () as n from c)
 select id, round(change, 6) as change, case when place <= ceil(n * 0.2e0) then 'top' else 'kept alive' end as why from q where place <= ceil(n * 0.2e0) or id % 10 = 0""")
 def sched_priority(spark: SparkSession, d: str) -> DataFrame:
+    """The rows kept alive are those that the SQL names; by itself the operator draws them anew each round."""
     rounds = A.iterate(R.buy(spark, d), 1, LAM, 2)
-    return B.priority(rounds[0][0], rounds[1][0], 0.2)
+    return B.priority(rounds[0][0], rounds[1][0], 0.2, alive=F.col("id") % 10 == 0)
 
 
 @query("feature_corr", f"with {BUY}, {sql_als('buy', 3, 1)} select 'f0' as a, 'f1' as b, round(corr(f0, f1), 4) as corr from v1 union all select 'f0', 'f2', round(corr(f0, f2), 4) from v1 union all select 'f1', 'f2', round(corr(f1, f2), 4) from v1")

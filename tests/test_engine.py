@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 
 from mfblocks.operators import kernels as K
 from mfblocks.operators.als import BlockALS
-from mfblocks.operators.baselines import SGD, independent
+from mfblocks.operators.baselines import SGD, independent, priority
 from mfblocks.operators.predict import fold_in, recommend, similar_items
 from mfblocks.sources import ratings as R
 
@@ -166,3 +166,13 @@ def test_task_report(spark):
     spark.range(10_000).selectExpr("id % 7 as k").groupBy("k").count().collect()
     found = stages(spark)
     assert found and all(s["tasks"] >= 1 and s["gc_ms"] >= 0 and s["spread"] >= 1 for s in found)
+
+
+def test_priority_starves_no_row(spark):
+    """Odd ids only: about a tenth of the rest each round, and all of them within some rounds."""
+    ids = [2 * i + 1 for i in range(300)]
+    a, b = [spark.createDataFrame([(i, x * i) for i in ids], "id long, f0 double") for x in (0.0, 1.0)]
+    turns = [{r.id for r in priority(a, b, 0.2, turn).where("why = 'kept alive'").collect()} for turn in range(60)]
+    rest = set(ids[:240])
+    assert all(5 <= len(t) <= 50 and t <= rest for t in turns) and turns[0] != turns[1]
+    assert len(set().union(*turns)) >= 0.95 * len(rest)
