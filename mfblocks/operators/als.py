@@ -66,6 +66,8 @@ class BlockALS:
         """Train until the objective changes by less than eps (absolutely, or as a share with "rel"), or
         max_iter. With a validation set the model of the round with its least error is returned."""
         began = time.time()
+        if self.staleness and (self.arch != "model_parallel" or self.join != "block"):
+            raise ValueError("staleness needs the block join")
         r = clean(ratings, self.dup, self.strict)
         r = generation(r, "ratings") if self.cache else r
         size = {s: (Blocker(self.assigner, b)) for s, b in (("user", self.user_blocks), ("item", self.item_blocks))}

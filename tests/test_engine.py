@@ -176,3 +176,9 @@ def test_priority_starves_no_row(spark):
     rest = set(ids[:240])
     assert all(5 <= len(t) <= 50 and t <= rest for t in turns) and turns[0] != turns[1]
     assert len(set().union(*turns)) >= 0.95 * len(rest)
+
+
+@pytest.mark.parametrize("options", [{"arch": "data_parallel"}, {"arch": "broadcast_all"}, {"join": "all_to_all"}])
+def test_staleness_is_not_ignored(spark, options):
+    with pytest.raises(ValueError, match="staleness"):
+        BlockALS(rank=2, max_iter=1, staleness=1, **options).fit(R.example(spark))
