@@ -32,22 +32,38 @@ def default_vocabulary() -> str:
     return _tokenizer_assets.path("byte_bpe_50k.json")
 
 
+def _is_plain_bytes(spec: dict) -> bool:
+    """Whether a tokenizer file describes byte-level merges and nothing else: no normaliser, no prefixes, no other split."""
+    model, split = spec["model"], spec.get("pre_tokenizer") or {}
+    return (
+        model.get("type") == "BPE"
+        and not any(model.get(k) for k in ("dropout", "unk_token", "continuing_subword_prefix", "end_of_word_suffix", "byte_fallback", "ignore_merges"))
+        and split.get("type") == "ByteLevel"
+        and not split.get("add_prefix_space")
+        and split.get("use_regex", True)
+        and not any(spec.get(k) for k in ("normalizer", "truncation", "padding"))
+    )
+
+
 @lru_cache(2)
 def encoder(path: str):
-    """A function from texts to id lists, and the number of ids.
+    """A function from texts to id lists, and the number of ids. The ids are those that the ``tokenizers`` library
+    gives with ``add_special_tokens=False`` and its other settings as they stand.
 
-    A byte-level vocabulary whose ids stand in the order of its merges runs as a rank table,
-    several times faster than by the ``tokenizers`` library, and must give the library's ids on a
-    probe; any other runs in the library itself.
+    A byte-level vocabulary whose ids stand in the order of its merges runs as a rank table, several
+    times faster than in the library. Texts that hold the literal of an added token, which the
+    library reads as that token, go to the library, as all do with any other vocabulary.
     """
     from tokenizers import Tokenizer
 
     public = Tokenizer.from_file(path)
-    public.encode_special_tokens = True
     size = public.get_vocab_size()
     by_library = lambda texts: [x.ids for x in public.encode_batch_fast(texts, add_special_tokens=False)]
     with open(path, encoding="utf-8") as f:
-        model = json.load(f)["model"]
+        spec = json.load(f)
+    if not _is_plain_bytes(spec):
+        return by_library, size
+    model, added = spec["model"], [t["content"] for t in spec.get("added_tokens") or ()]
     plain = [*range(33, 127), *range(161, 173), *range(174, 256)]
     letter = {chr(b): b for b in plain} | {chr(256 + i): b for i, b in enumerate(b for b in range(256) if b not in set(plain))}
     try:
@@ -62,7 +78,10 @@ def encoder(path: str):
         fast = tiktoken.Encoding("ranks", pat_str=SPLIT, mergeable_ranks=ranks, special_tokens={})
     except (ImportError, KeyError, ValueError):
         return by_library, size
-    by_rank = lambda texts: [fast.encode_ordinary(x) for x in texts]
+
+    def by_rank(texts: list[str]) -> list:
+        return [by_library([x])[0] if any(t in x for t in added) else fast.encode_ordinary(x) for x in texts]
+
     return (by_rank if by_rank(_PROBE) == by_library(_PROBE) else by_library), size
 
 
