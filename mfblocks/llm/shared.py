@@ -6,41 +6,30 @@ number of documents.
 
 from __future__ import annotations
 
-import tempfile
-import uuid
 import zlib
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..storage import generation as keep
+from ..storage import shared_dir
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder of ``spark.checkpoint.dir``; a temporary one only in local mode without it."""
-    sc = spark.sparkContext
-    held = sc._jsc.sc().getCheckpointDir()
-    if held.isDefined():
-        return held.get()
-    given = sc.getConf().get("spark.checkpoint.dir")
-    if given is None:
-        if not sc.master.startswith("local"):
-            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
-        given = tempfile.mkdtemp(prefix="mfblocks-")
-    sc.setCheckpointDir(given)
-    return sc._jsc.sc().getCheckpointDir().get()
-
-
-def keep(df: DataFrame, name: str) -> DataFrame:
-    """Write df once to the shared folder and read it back: cuts lineage and survives lost executors."""
-    spark = df.sparkSession
-    path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
-    df.write.option("compression", "zstd").parquet(path)
-    jvm = spark.sparkContext._jvm
-    where = jvm.org.apache.hadoop.fs.Path(path)
-    where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(where)
-    return spark.read.schema(df.schema).parquet(path)
+__all__ = ["add_blocks", "apart", "bitmap", "blocks_of", "has_bits", "keep", "places", "set_bits", "shared_dir"]
+
+
+def apart(docs: DataFrame, names: Iterable[str]) -> dict[str, str]:
+    """A column name for each of these that no column of docs has, in any case."""
+    held, out = {c.lower() for c in docs.columns}, {}
+    for n in names:
+        own = f"_{n}"
+        while own.lower() in held:
+            own = f"_{own}"
+        held.add(own.lower())
+        out[n] = own
+    return out
 
 
 BLOCK = 1 << 13

@@ -1,6 +1,7 @@
 """Jaccard join, suffix dedup, mixing, sharding and packing against plain versions and laws."""
 
 import math
+import pathlib
 import random
 import zlib
 from collections import Counter, defaultdict
@@ -283,6 +284,37 @@ def test_fit_lengths_is_bounded():
     assert int((sizes * take).sum()) == 123_456_789_012
 
 
+@pytest.mark.parametrize("n,top,share", [(5000, 200_000, 0.5), (900, 300_000, 0.3), (3000, 2_000, 0.7)])
+def test_the_draw_does_not_depend_on_length(n, top, share):
+    """Over many seeds, short and long documents of unique lengths are taken alike, and the words come near the budget."""
+    sizes = np.unique(np.linspace(top // 200, top, n).astype(np.int64))
+    budget = share * sizes.sum()
+    half = len(sizes) // 2
+    got = np.zeros(2)
+    for seed in range(10):
+        take = mixing.fit_lengths(sizes, np.ones(len(sizes), np.int64), budget, seed=seed)
+        assert (take >= 0).all() and (take <= 1).all()
+        assert budget - sizes[0] <= (sizes * take).sum() <= budget
+        got += take[:half].mean(), take[half:].mean()
+    assert np.abs(got / 10 - share).max() < 0.03
+
+
+def test_mix_counts_rows_that_repeat(spark):
+    """A key and text of most rows: so many of them are taken as the budget holds, wherever they lie."""
+    rows = [(None, "a b", "s", i) for i in range(600)] + [(i, "c d e f", "t", i) for i in range(60)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string, _row long").repartition(7)
+    plan = mixing.mix(docs, weights=(1.0,), share=0.7).collect()
+    words = Counter()
+    for r in plan:
+        words[r.source] += r.copies * r["size"]
+    want = {r.source: r.target for r in plan}
+    assert all(abs(words[s] - want[s]) < 4 for s in want)
+    out = mixing.mixed_documents(docs, weights=(1.0,), share=0.7)
+    assert out.columns == docs.columns
+    held = Counter(r.source for r in out.collect())
+    assert held == {"s": words["s"] // 2, "t": words["t"] // 4}
+
+
 # sharding ----------------------------------------------------------------------------------
 
 
@@ -335,7 +367,6 @@ def public_ids(texts):
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(packing.default_vocabulary())
-    t.encode_special_tokens = True
     return [x.ids for x in t.encode_batch([x or "" for x in texts], add_special_tokens=False)]
 
 
@@ -359,6 +390,31 @@ def test_pack_uses_public_ids():
     assert [list(x) for x in packing.encoder(packing.default_vocabulary())[0](texts)] == public_ids(texts)
 
 
+def test_special_literal_is_read_as_the_library_reads_it(spark):
+    texts = ["a <|endoftext|> b", "<|endoftext|><|endoftext|>", "x <|endoftext| > y"]
+    assert public_ids(texts)[0] == [64, 220, 50256, 275]
+    assert [list(x) for x in packing.encoder(packing.default_vocabulary())[0](texts)] == public_ids(texts)
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    pieces = sorted(packing.pack(docs, with_ids=True).collect(), key=lambda p: p.doc_id)
+    assert [p.ids for p in pieces] == [[*x, 0] for x in public_ids(texts)]
+    assert rows_of(token_counts.token_counts(docs), "length", "n_docs") == sorted(Counter(map(len, public_ids(texts))).items())
+
+
+@given(st.lists(st.text(st.sampled_from("ab \t\n'sé日🙂1!<|endoftext|>\u00a0\u200b"), max_size=60), max_size=6))
+@settings(max_examples=200, deadline=None)
+def test_encoder_matches_the_library(texts):
+    assert [list(x) for x in packing.encoder(packing.default_vocabulary())[0](texts)] == public_ids(texts)
+
+
+def test_only_plain_byte_level_files_run_by_ranks():
+    import json
+
+    spec = json.loads(pathlib.Path(packing.default_vocabulary()).read_text())
+    assert packing._is_plain_bytes(spec)
+    for change in ({"normalizer": {"type": "NFC"}}, {"pre_tokenizer": {"type": "Whitespace"}}, {"pre_tokenizer": spec["pre_tokenizer"] | {"add_prefix_space": True}}, {"model": spec["model"] | {"end_of_word_suffix": "</w>"}}):
+        assert not packing._is_plain_bytes(spec | change)
+
+
 def test_token_counts(docs, corpus):
     lengths = [len(x) for x in public_ids([r[1] for r in corpus])]
     sums = token_counts.token_counts(docs)
