@@ -12,7 +12,8 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 
-CHUNK = 1 << 21
+#: Small enough that the arrays over a chunk stay in a core's cache.
+CHUNK = 1 << 18
 _M = 0xD1342543DE82EF95
 _U = np.uint64
 _powers: list[np.ndarray] = []
@@ -56,12 +57,14 @@ class Hasher:
     def of(self, start: np.ndarray, end: np.ndarray) -> np.ndarray:
         return mix((self.prefix[end] - self.prefix[start]) * self.up[start])
 
-    def every(self, width: int) -> np.ndarray:
-        """The hash of every substring of this width."""
+    def every(self, width: int, mixed: bool = True) -> np.ndarray:
+        """The hash of every substring of this width; where only the upper bits are compared, it needs no mixing."""
         n = len(self.prefix) - width
         if n <= 0:
             return np.zeros(0, _U)
-        return mix((self.prefix[width:] - self.prefix[:n]) * self.up[:n])
+        h = self.prefix[width:] - self.prefix[:n]
+        h *= self.up[:n]
+        return mix(h) if mixed else h
 
 
 def text_bytes(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:

@@ -47,7 +47,7 @@ def mine(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS, voters: in
         for batch in batches:
             batch = first_of_each(batch, seen, ["order", "label"])
             label = batch.column("label").to_numpy() > 0
-            for lo, hi, data, at in chunks(batch.column("text")):
+            for lo, hi, data, at in chunks(batch.column("text"), 1 << 21):
                 h, row = distinct(*prefix_hashes(data, at))
                 h, back = np.unique(h, return_inverse=True)
                 toxic = np.bincount(back, label[lo:hi][row], len(h))

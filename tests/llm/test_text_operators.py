@@ -196,6 +196,22 @@ def test_longest_previous_factor(data, depth):
         assert got.get(i, 0) == max((common(i, j) for j in range(i)), default=0)
 
 
+@given(st.binary(min_size=0, max_size=150).map(lambda b: bytes(x % 2 for x in b)), st.sampled_from([8, 9, 13, 30]), st.booleans())
+@settings(max_examples=120, deadline=None)
+def test_factors_name_a_source_and_mark_repeats(data, depth, later):
+    n = len(data) - depth + 1
+    if n <= 0:
+        return
+    array, starts = np.frombuffer(data, np.uint8), np.arange(n)
+    order, lcp = suffix.suffix_order(array, starts, depth)
+    factor, source = suffix.longest_previous(order, lcp)
+    for i, f, s in zip(order.tolist(), factor.tolist(), source.tolist(), strict=True):
+        assert (f == 0 and s == -1) or (s < i and data[i : i + f] == data[s : s + f])
+    windows = [data[i : i + depth] for i in range(n)]
+    want = [windows.count(w) > 1 if later else w in windows[:i] for i, w in enumerate(windows)]
+    assert suffix.repeated_windows(array, starts, depth, later).tolist() == want
+
+
 def test_equal_windows_have_equal_anchors():
     rng = random.Random(2)
     shared = bytes(rng.choice(b"ab ") for _ in range(500))
