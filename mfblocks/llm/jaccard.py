@@ -18,9 +18,10 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import LongType, StructField, StructType
 
 from .components import connected_components
-from .shared import BLOCK, add_blocks, bitmap, blocks_of, has_bits, keep
+from .shared import BLOCK, add_blocks, apart, bitmap, blocks_of, has_bits, keep
 from .textbytes import chunks, mix, shingle_sets
 
 PERCENT = 80
@@ -70,7 +71,7 @@ def _summaries(docs: DataFrame) -> DataFrame:
         for batch in batches:
             for lo, hi, data, at in chunks(batch.column("text")):
                 sets, cuts = shingle_sets(data, at, WORDS)
-                counts += np.bincount(_cells(sets), minlength=len(counts)).astype(np.int32)
+                np.add.at(counts, _cells(sets), np.int32(1))
                 none = pa.nulls(hi - lo)
                 yield pa.RecordBatch.from_arrays([batch.column("doc_id").slice(lo, hi - lo), pa.array(np.diff(cuts)), pa.array(_set_key(sets, cuts)), none.cast(pa.int32()), none.cast(pa.binary())], ["doc_id", "n", "key", "block", "cells"])
         parts = blocks_of(counts)
@@ -419,33 +420,37 @@ def one_of_each_group(docs: DataFrame) -> DataFrame:
     several with that doc_id the one of the least class.
 
     Rows that are linked with nothing stay, those without words or doc_id too. Of rows that repeat
-    doc_id and words one stays. Only documents that something was decided about are moved.
+    doc_id and words one stays. Only documents that something was decided about are moved. Extra
+    columns may have any name.
     """
     found = keep(_grouped(docs), "jaccard-groups")
+    at = apart(docs, ["id", "class", "doc", "of", "component", "head"])
     decided = found.where("class_id <> 0 and doc_id is not null").groupBy("doc_id", "class_id").agg(F.count("*").alias("n"), F.min("component_id").alias("component"), F.min("head_id").alias("head"))
-    decided = keep(decided.where("n > 1 or component <> doc_id or head <> class_id").select(F.col("doc_id").alias("_doc"), F.col("class_id").alias("_of"), "component", "head"), "jaccard-decided")
-    shared = docs.sparkSession.sparkContext.broadcast(bitmap(decided, "_doc"))
-    key = docs.withColumn("_id", F.col("doc_id").cast("long"))
+    decided = decided.where("n > 1 or component <> doc_id or head <> class_id").select(F.col("doc_id").alias(at["doc"]), F.col("class_id").alias(at["of"]), F.col("component").alias(at["component"]), F.col("head").alias(at["head"]))
+    decided = keep(decided, "jaccard-decided")
+    shared = docs.sparkSession.sparkContext.broadcast(bitmap(decided, at["doc"]))
+    key = docs.withColumn(at["id"], F.col("doc_id").cast("long"))
 
     def split(touched: bool):
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for batch in batches:
-                ids = batch.column("_id")
+                ids = batch.column(at["id"])
                 there = has_bits(shared.value, ids.fill_null(0).to_numpy()) & ids.is_valid().to_numpy(zero_copy_only=False)
                 part = batch.filter(pa.array(there == touched))
                 if not touched:
                     yield part
                     continue
-                for lo, hi, data, at in chunks(part.column("text")):
+                for lo, hi, data, cuts in chunks(part.column("text")):
                     some = part.slice(lo, hi - lo)
-                    yield pa.RecordBatch.from_arrays([*some.columns, pa.array(_set_key(*shingle_sets(data, at, WORDS)))], [*some.schema.names, "_class"])
+                    yield pa.RecordBatch.from_arrays([*some.columns, pa.array(_set_key(*shingle_sets(data, cuts, WORDS)))], [*some.schema.names, at["class"]])
 
         return run
 
-    fields = key.schema.fields
-    ddl = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in fields)
-    rest = key.mapInArrow(split(False), ddl)
-    touched = key.mapInArrow(split(True), ddl + ", _class long").join(decided, (F.col("_id") == F.col("_doc")) & (F.col("_class") == F.col("_of")), "left")
-    stays = touched.where("component is null").select(*docs.columns)
-    first = touched.where("component = _id and head = _class").dropDuplicates(["_id", "_class"]).select(*docs.columns)
-    return rest.select(*docs.columns).unionAll(stays).unionAll(first)
+    own = [F.col(f"`{c}`") for c in docs.columns]
+    one = {k: F.col(v) for k, v in at.items()}
+    rest = key.mapInArrow(split(False), key.schema)
+    touched = key.mapInArrow(split(True), StructType([*key.schema.fields, StructField(at["class"], LongType())]))
+    touched = touched.join(decided, (one["id"] == one["doc"]) & (one["class"] == one["of"]), "left")
+    stays = touched.where(one["component"].isNull()).select(*own)
+    first = touched.where((one["component"] == one["id"]) & (one["head"] == one["class"])).dropDuplicates([at["id"], at["class"]]).select(*own)
+    return rest.select(*own).unionAll(stays).unionAll(first)
