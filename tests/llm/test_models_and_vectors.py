@@ -230,3 +230,37 @@ def test_pipeline_stages(spark, tmp_path):
     before, after = kept["packing"]
     assert after.where("start = 0").count() == before.count()
     assert P.run(spark, str(tmp_path)).count() == after.count()
+
+
+CLASHES = ["_id", "__id", "_class", "_doc", "_of", "_n", "component", "_component", "head", "_head", "marks", "_marks", "copies", "_copies", "_mix_row", "_mix_doc", "no_source", "_no_source", "source_key", "size", "_size", "_order", "order", "target", "whole", "take", "last", "_last", "tied", "row", "part", "at", "c", "start", "score", "label", "key", "check", "id", "doc", "ids", "tokens", "before", "part_start", "predicted", "held_out", "mask"]
+
+
+def test_pipeline_stages_keep_clashing_columns(spark, tmp_path):
+    """Extra columns named like any that the stages make for themselves stay as they are, strings and numbers alike."""
+    import corpus_pipeline as P
+
+    rng = random.Random(4)
+    passage = words(rng, 60)
+    texts = [words(rng, rng.randint(20, 60)) + (" vile scoundrel filth" if i % 9 == 0 else " " + passage if i % 5 == 0 else "") for i in range(60)]
+    texts[11] = texts[10] = words(rng, 50)
+    texts[20] = None
+    rows = [(i, t, "en", ("a", "b", None)[i % 3], 1, *[f"{c}{i}" if j % 2 else i for j, c in enumerate(CLASHES)]) for i, t in enumerate(texts)]
+    schema = SCHEMA + "".join(f", `{c}` {'string' if j % 2 else 'long'}" for j, c in enumerate(CLASHES))
+    spark.createDataFrame([(i, 1, int(i % 9 == 0)) for i in range(50)], "doc_id long, quality int, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
+    docs = spark.createDataFrame(rows, schema)
+    docs.write.parquet(f"{tmp_path}/documents")
+    docs = spark.read.parquet(f"{tmp_path}/documents")
+    plain = docs.select(*docs.columns[:5])
+    want = {r[0]: r[5:] for r in rows}
+    for name, stage in P.STAGES:
+        ours, theirs = stage(spark, docs, str(tmp_path)), stage(spark, plain, str(tmp_path))
+        if name == "packing":
+            assert ours.count() == theirs.count()
+            break
+        assert ours.columns == docs.columns
+        ours.write.parquet(f"{tmp_path}/{name}")
+        theirs.write.parquet(f"{tmp_path}/plain-{name}")
+        docs, plain = spark.read.parquet(f"{tmp_path}/{name}"), spark.read.parquet(f"{tmp_path}/plain-{name}")
+        got = docs.collect()
+        assert Counter((r[0], r[1]) for r in got) == Counter((r[0], r[1]) for r in plain.collect()) and got
+        assert all(tuple(r)[5:] == want[r[0]] for r in got)
