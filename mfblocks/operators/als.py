@@ -1,9 +1,14 @@
 """The block engine: alternating least squares, or coordinate descent, over blocks of factors.
 
-Both sides' ratings are laid out once, by the block of the row that they help to solve. A half-step
-then gathers, per pair of blocks, the vectors that the destination needs, ships each such message
-once, and solves the destination's rows beside their ratings. Rows with more ratings than a chunk
-are summed in parts where the ratings are and solved from the sums.
+Both sides' ratings are laid out once, by the block of the row that they help to solve, in tables that
+are bucketed by that block; so are the factors, and the links that say which vectors of a block go
+where. A half-step joins links and factors where they lie, gathers for each pair of blocks the vectors
+that the destination needs, ships each such message once, and solves the destination's rows beside
+their ratings: the messages are all that moves. Rows with more ratings than a chunk are summed in
+parts where the ratings are and solved from the sums.
+
+Blocks are stored in chunks of bounded size, their number follows from the ratings and the rank unless
+it is given, and systems are solved a slice at a time.
 """
 
 from __future__ import annotations
@@ -15,27 +20,43 @@ from dataclasses import dataclass, field, replace
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute  # noqa: F401  pa.compute
+from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ..functions.hashing import SEED, first_factor
-from ..plans.blocks import Blocker, address_table, addressed, out_links
+from ..functions.hashing import SEED, address_bits, first_factor
+from ..plans.blocks import Blocker, address_table, addressed
+from ..plans.cost import choose_blocks
 from ..sources.ratings import clean
-from ..storage import generation
-from .kernels import normal_equations, pack_lower, solve_rows, sweep_rows, unpack_lower
+from ..storage import Bucketed, bucketed, generation
+from .kernels import descended, normal_equations, pack_lower, solve_rows, solved, sweep_rows, unpack_lower
 
-ARCHITECTURES = ("broadcast_all", "data_parallel", "model_parallel")
+ARCHITECTURES = ("broadcast_all", "data_parallel", "stale_data_parallel", "model_parallel")
 JOINS = ("block", "all_to_all", "vertex")
+LAYOUTS = ("tuples", "arrays", "sorted", "indexed", "encoded")
 #: Bytes that the broadcasting designs may send to the driver and to each worker.
 BROADCAST_BYTES = 256 << 20
+#: Bytes of factors that a block has at most, where the number of blocks is chosen.
+BLOCK_BYTES = 256 << 20
+#: Chunks of factors whose feature sums one task adds up for the dependency filter.
+CORR_TASKS = 64
 
 
 @dataclass(frozen=True)
 class BlockALS:
-    """See ``fit``. ``solver`` "ccd" sweeps coordinates instead of solving; ``staleness`` s lets a block
-    read factors up to s rounds old, by a fixed rule that stands in for an asynchronous schedule.
-    ``lookup`` "map" finds vectors by a hash map from source ids instead of by stored places, and
-    ``cache`` false reads the ratings anew in every half-step, as earlier systems did."""
+    """See ``fit``. ``solver`` "ccd" sweeps coordinates over residuals instead of solving; ``staleness`` s
+    lets a block (or, in the stale data-parallel design, a worker) read factors up to s rounds old, by a
+    fixed rule that stands in for an asynchronous schedule. ``schedule`` "priority" then updates, of each
+    block, the ``share`` of rows that changed most when they were last updated, and a tenth of the
+    others; ``max_corr`` updates together only features of the other side that are at most so correlated.
+
+    ``layout`` names how in-blocks are stored (see ``layouts``); all but the encoded one look vectors up
+    by id, by search or, with ``lookup`` "map", by a hash map. ``sort`` says who puts a block's ratings in
+    order: Spark, or a stable or quick sort of the packed block. ``cache`` false reads the ratings anew
+    in every half-step, as earlier systems did. A stored chunk of a block holds ``chunk_rows`` ratings or
+    ``factor_rows`` factors; systems of at most ``slice_numbers`` numbers are solved at once. Without ``user_blocks`` or ``item_blocks`` their number
+    is chosen from the ratings, rows and rank."""
 
     rank: int = 10
     lam: float = 0.05
@@ -44,8 +65,8 @@ class BlockALS:
     eps: float = 0.01
     eps_mode: str = "abs"
     first: str = "user"
-    user_blocks: int = 4
-    item_blocks: int = 4
+    user_blocks: int | None = None
+    item_blocks: int | None = None
     arch: str = "model_parallel"
     join: str = "block"
     layout: str = "encoded"
@@ -61,42 +82,90 @@ class BlockALS:
     strict: bool = False
     lookup: str = "address"
     cache: bool = True
+    sort: str = "spark"
+    schedule: str = "all"
+    share: float = 0.2
+    max_corr: float | None = None
+    slice_numbers: int = 1 << 22
+    chunk_rows: int = 1 << 20
+    factor_rows: int = 1 << 16
+    workers: int = 8
 
     def fit(self, ratings: DataFrame, validation: DataFrame | None = None) -> FactorModel:
         """Train until the objective changes by less than eps (absolutely, or as a share with "rel"), or
         max_iter. With a validation set the model of the round with its least error is returned."""
         began = time.time()
-        if self.staleness and (self.arch != "model_parallel" or self.join != "block"):
-            raise ValueError("staleness needs the block join")
+        blocks = self.arch == "model_parallel" and self.join == "block"
+        if self.staleness and not blocks and self.arch != "stale_data_parallel":
+            raise ValueError("staleness needs the block join or the stale data-parallel design")
+        if (self.schedule != "all" or self.max_corr is not None) and (self.solver != "ccd" or not blocks):
+            raise ValueError("a schedule needs coordinate descent in blocks")
+        me, r = self.prepared(ratings)
+        size = {s: Blocker(self.assigner, b) for s, b in (("user", me.user_blocks), ("item", me.item_blocks))}
+        stored: list[Bucketed] = []
+        try:
+            with ThreadPoolExecutor(4) as pool:  # independent jobs share the cluster
+                address = dict(pool.map(lambda s: (s, generation(address_table(r, s, size[s]), f"address_{s}")), size))
+                sides = dict(pool.map(lambda s: (s, me.laid_out(r, s, size[s], size[_other(s)], address[_other(s)])), size if blocks else ()))
+                factors = dict(pool.map(lambda s: (s, me._start(address[s], s, size[s])), size))
+                mirrors = dict(pool.map(lambda s: (s, me._mirrors(r, s)), size if self.join == "vertex" else ()))
+            stored += [t for side in (*sides.values(), *mirrors.values()) for t in side.values() if isinstance(t, Bucketed)]
+            prepared, trace, best, last = time.time() - began, [], None, None
+            past, held = {s: [factors[s]] for s in size}, list(factors.values())
+            for it in range(1, self.max_iter + 1):
+                began = time.time()
+                for s in (self.first, _other(self.first)):
+                    new = me._half(r, sides.get(s), mirrors.get(s), s, size[s], size[_other(s)], past, factors[s].frame, it)
+                    factors[s] = bucketed(new, f"factors_{s}_{it}", size[s].blocks, "block", dealt=True)
+                    past[s] = [factors[s], *past[s]][: self.staleness + 1]
+                    held.append(factors[s])
+                model = FactorModel(_flat(factors["user"].frame), _flat(factors["item"].frame), me, [])
+                value, train = me._measured(model, r, {s: f.frame for s, f in factors.items()}, _other(self.first))
+                row = {"iter": it, "objective": value, "rmse_train": train, "rmse_val": model.rmse(validation) if validation is not None else None, "prepare_sec": prepared, "sec": time.time() - began}
+                trace.append(row)
+                if best is None or validation is None or row["rmse_val"] is not None and row["rmse_val"] <= best[0]:
+                    best = (row["rmse_val"], dict(factors))
+                needed = {id(t) for t in (*best[1].values(), *(t for p in past.values() for t in p))}
+                for t in [t for t in held if id(t) not in needed]:
+                    held.remove(t)
+                    t.drop()
+                change = abs(last - value) if last is not None else float("inf")
+                if change < self.eps * (abs(last) if self.eps_mode == "rel" and last else 1.0):
+                    break
+                last = value
+            final = best[1] if best else factors
+            stored += held
+            return FactorModel(*[generation(_flat(final[s].frame), f"model-{s}") for s in ("user", "item")], me, trace)
+        finally:
+            for t in stored:
+                t.drop()
+
+    def prepared(self, ratings: DataFrame) -> tuple[BlockALS, DataFrame]:
+        """The options with their numbers of blocks, and the cleaned ratings."""
         r = clean(ratings, self.dup, self.strict)
         r = generation(r, "ratings") if self.cache else r
-        size = {s: (Blocker(self.assigner, b)) for s, b in (("user", self.user_blocks), ("item", self.item_blocks))}
-        blocks = self.arch == "model_parallel" and self.join == "block"
-        with ThreadPoolExecutor(4) as pool:  # independent jobs share the cluster
-            address = dict(pool.map(lambda s: (s, generation(address_table(r, s, size[s]), f"address-{s}")), size))
-            built = pool.map(lambda s: (s, self._side(r, s, size[s], address[_other(s)])), size if blocks else ())
-            factors = dict(pool.map(lambda s: (s, generation(self._blocks(address[s], s), f"factors-{s}-0")), size))
-            sides = dict(built)
-        prepared, trace, best, last = time.time() - began, [], None, None
-        past = {s: [factors[s]] for s in size}
-        for it in range(1, self.max_iter + 1):
-            began = time.time()
-            for s in (self.first, _other(self.first)):
-                factors[s] = generation(self._half(r, sides.get(s), s, size[s], past, factors[s], it), f"factors-{s}-{it}")
-                past[s] = [factors[s], *past[s]][: self.staleness + 1]
-            model = FactorModel(_flat(factors["user"]), _flat(factors["item"]), self, [])
-            value, train = self._measured(model, r, factors, _other(self.first))
-            row = {"iter": it, "objective": value, "rmse_train": train, "rmse_val": model.rmse(validation) if validation is not None else None, "prepare_sec": prepared, "sec": time.time() - began}
-            trace.append(row)
-            if best is None or validation is None or row["rmse_val"] is not None and row["rmse_val"] <= best[0]:
-                best = (row["rmse_val"], model)
-            change = abs(last - value) if last is not None else float("inf")
-            if change < self.eps * (abs(last) if self.eps_mode == "rel" and last else 1.0):
-                break
-            last = value
-        if best is None:
-            best = (None, FactorModel(_flat(factors["user"]), _flat(factors["item"]), self, []))
-        return replace(best[1], trace=trace)
+        if self.user_blocks and self.item_blocks:
+            return self, r
+        n, users, items = r.agg(F.count("*"), F.approx_count_distinct("user"), F.approx_count_distinct("item")).first()
+        pick = lambda rows: max(choose_blocks(n, rows, self.chunk_ratings, self.workers), -(-rows * self.rank * 8 // BLOCK_BYTES))
+        return replace(self, user_blocks=self.user_blocks or pick(users), item_blocks=self.item_blocks or pick(items)), r
+
+    def built(self, r: DataFrame) -> tuple[dict[str, Blocker], dict[str, dict], dict[str, Bucketed]]:
+        """Blockers, laid-out sides and first factors of prepared ratings, for measures; the caller drops them."""
+        size = {s: Blocker(self.assigner, b) for s, b in (("user", self.user_blocks), ("item", self.item_blocks))}
+        address = {s: generation(address_table(r, s, size[s]), f"address_{s}") for s in size}
+        return size, {s: self.laid_out(r, s, size[s], size[_other(s)], address[_other(s)]) for s in size}, {s: self._start(address[s], s, size[s]) for s in size}
+
+    def largest_system(self, r: DataFrame) -> int:
+        """Bytes of the largest systems held at once while the users are solved from prepared ratings."""
+        size, sides, start = self.built(r)
+        step = self._block_step(sides["user"], size["user"], size["item"], [start["item"].frame], start["user"].frame, 1)
+        try:
+            return step.agg(F.max("peak")).first()[0] or 0
+        finally:
+            for t in (*start.values(), *[t for side in sides.values() for t in side.values()]):
+                if isinstance(t, Bucketed):
+                    t.drop()
 
     def _measured(self, model: FactorModel, r: DataFrame, factors: dict[str, DataFrame], last: str) -> tuple[float, float | None]:
         """The objective and the training error. The block join sums both while it solves the last side."""
@@ -110,14 +179,23 @@ class BlockALS:
 
     # preparation
 
-    def _blocks(self, address: DataFrame, side: str) -> DataFrame:
-        """(block, ids, f): first factors, one row per block, in the order of the local index."""
-        f = F.array(*[first_factor(side[0], "id", d, self.rank, self.seed).cast("float" if self.dtype == "float" else "double") for d in range(self.rank)])
+    def _number(self) -> str:
+        return "float" if self.dtype == "float" else "double"
+
+    def _start(self, address: DataFrame, side: str, by: Blocker) -> Bucketed:
+        """First factors, in chunks of blocks."""
+        f = F.array(*[first_factor(side[0], "id", d, self.rank, self.seed).cast(self._number()) for d in range(self.rank)])
+        return bucketed(_as_blocks(address.select("id", f.alias("f")), by, self), f"factors_{side}_0", by.blocks, "block", dealt=True)
+
+    def first_blocks(self, address: DataFrame, side: str) -> DataFrame:
+        """(block, ids, f): first factors, a row per block in the order of the local index, as cells of a grid need them."""
+        f = F.array(*[first_factor(side[0], "id", d, self.rank, self.seed).cast(self._number()) for d in range(self.rank)])
         rows = address.select("block", F.struct("local", "id", f.alias("f")).alias("x")).groupBy("block").agg(F.sort_array(F.collect_list("x")).alias("x"))
         return rows.select("block", F.transform("x", lambda e: e["id"]).alias("ids"), F.flatten(F.transform("x", lambda e: e["f"])).alias("f"))
 
-    def _side(self, r: DataFrame, side: str, dst: Blocker, src: DataFrame) -> dict[str, DataFrame]:
-        """In-blocks with places in messages, links by source block, and the ratings of heavy rows."""
+    def laid_out(self, r: DataFrame, side: str, dst: Blocker, src: Blocker, address: DataFrame) -> dict[str, Bucketed | DataFrame]:
+        """The in-blocks ("in"), with sources by id or by place in the messages; the links by source block ("links");
+        and the ratings of heavy rows, if there are any ("heavy"). ``address`` is the other side's."""
         light, heavy = r, None
         if r.count() > self.chunk_ratings:  # else no row can have more
             ids = r.groupBy(side).agg(F.count("*").alias("n")).where(F.col("n") > self.chunk_ratings).select(side)
@@ -125,59 +203,78 @@ class BlockALS:
                 light, heavy = r.join(ids, side, "left_anti"), r.join(ids, side, "left_semi")
         # a vector's place in a message is its rank among those that the destination block needs
         place = F.dense_rank().over(Window.partitionBy("src_block", "dst_block").orderBy("local")) - 1
-        placed = generation(addressed(light, src, side, dst).select("dst_block", "dst", "src", "src_block", "local", place.alias("pos"), "rating"), f"placed-{side}")
+        placed = generation(addressed(light, address, side, dst).select("dst_block", "dst", "src", "src_block", "local", place.alias("pos"), "rating"), f"placed-{side}")
+        by_row = self.layout in ("sorted", "indexed", "encoded")
+        order = (["dst", "src_block", "pos"] if by_row else ["src_block", "pos", "dst"]) if self.sort == "spark" else []
+        arranged = placed.repartition(dst.blocks, "dst_block").sortWithinPartitions("dst_block", *order).select("dst_block", "dst", "src", "src_block", "pos", "rating")
+        columns, schema = _STORED[self.layout]
+        schema = "dst_block int, chunk int, " + schema.replace("NUMBER", self._number())
+        bits, chunk_rows, factor_rows = address_bits(src.blocks), self.chunk_rows if self.sort == "spark" else 1 << 62, self.factor_rows
 
         def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            """Rows arrive sorted by block and destination; each block becomes one row of arrays."""
-            held: list[pa.RecordBatch] = []
-            for batch in batches:
-                block = batch.column("dst_block").to_numpy()
-                cuts = [0, *(np.flatnonzero(np.diff(block)) + 1).tolist(), len(block)]
-                for lo, hi in zip(cuts[:-1], cuts[1:], strict=True):
-                    if lo == hi:
-                        continue
-                    part = batch.slice(lo, hi - lo)
-                    if held and held[0].column("dst_block")[0].as_py() != int(block[lo]):
-                        yield self._packed(held)
-                        held = []
-                    held.append(part)
-            if held:
-                yield self._packed(held)
-
-        order = ["dst_block", "dst", "src_block", "pos"] if self.layout in ("sorted", "indexed", "encoded") else ["dst_block", "src_block", "pos", "dst"]
-        arranged = placed.repartition(dst.blocks, "dst_block").sortWithinPartitions(*order).select("dst_block", "dst", "src", "src_block", "pos", "rating")
-        kind = "float" if self.dtype == "float" else "double"
-        inblocks = arranged.mapInArrow(pack, f"dst_block int, ids array<long>, ptr array<long>, dst array<int>, src array<long>, src_block array<int>, pos array<int>, r array<{kind}>")
-        out = {"in": generation(inblocks, f"in-{side}"), "links": generation(out_links(placed), f"out-{side}")}
+            for block, chunk, t in _chunked(batches, "dst_block", chunk_rows, "dst" if by_row else None):
+                yield pa.RecordBatch.from_arrays([pa.array([block], pa.int32()), pa.array([chunk], pa.int32()), *self._stored(t, bits)], ["dst_block", "chunk", *columns])
+
+        def link(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            """One row per chunk of source vectors: how many go to each destination block, and which."""
+            for block, _, t in _chunked(batches, "src_block", 1 << 62, None):
+                chunk, to, local = (t.column(c).to_numpy() for c in ("chunk", "dst_block", "local"))
+                cuts = np.flatnonzero(np.diff(chunk, prepend=-1, append=-1))
+                for lo, hi in zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
+                    blocks, n = np.unique(to[lo:hi], return_counts=True)
+                    yield pa.RecordBatch.from_arrays([pa.array([block], pa.int32()), pa.array([int(chunk[lo])], pa.int32()), *[pa.array([x], pa.list_(pa.int32())) for x in (blocks.astype(np.int32), n.astype(np.int32), (local[lo:hi] % factor_rows).astype(np.int32))]], ["src_block", "chunk", "to", "n", "locals"])
+
+        links = placed.select("src_block", F.floor(F.col("local") / self.factor_rows).cast("int").alias("chunk"), "dst_block", "local").distinct()
+        links = links.repartition(src.blocks, "src_block").sortWithinPartitions("src_block", "chunk", "dst_block", "local")
+        out: dict = {
+            "in": bucketed(arranged.mapInArrow(pack, schema), f"in_{side}", dst.blocks, "dst_block", dealt=True),
+            "links": bucketed(links.mapInArrow(link, "src_block int, chunk int, to array<int>, n array<int>, locals array<int>"), f"out_{side}", src.blocks, "src_block", dealt=True),
+        }
         if heavy is not None:
             out["heavy"] = generation(heavy, f"heavy-{side}")
         return out
 
-    def _packed(self, held: list[pa.RecordBatch]) -> pa.RecordBatch:
-        t = pa.Table.from_batches(held)
-        col = lambda c: t.column(c).to_numpy()
-        dst = col("dst")
-        ids, place = np.unique(dst, return_inverse=True)
-        ptr = np.concatenate([[0], np.cumsum(np.bincount(place, minlength=len(ids)))])
+    def _stored(self, t: pa.Table, bits: int) -> list[pa.Array]:
+        """One chunk's ratings in the layout's own columns."""
+        dst, src, block, pos, r = (t.column(c).to_numpy() for c in ("dst", "src", "src_block", "pos", "rating"))
+        if self.sort != "spark":
+            keys = (pos, block, dst) if self.layout in ("sorted", "indexed", "encoded") else (dst, pos, block)
+            order = np.arange(len(dst))
+            for key in keys:  # from the last key to the first: each sort keeps the order of the ones before
+                order = order[np.argsort(key[order], kind="stable")]
+            if self.sort == "quick":
+                order = np.argsort(np.unique(np.stack(keys[::-1], axis=1), axis=0, return_inverse=True)[1].ravel(), kind="quicksort")
+            dst, src, block, pos, r = (x[order] for x in (dst, src, block, pos, r))
+        number = pa.float32() if self.dtype == "float" else pa.float64()
         one = lambda x, kind: pa.array([x], pa.list_(kind))
-        kind = pa.float32() if self.dtype == "float" else pa.float64()
-        by_row = self.layout in ("indexed", "encoded", "sorted")
-        return pa.RecordBatch.from_arrays(
-            [t.column("dst_block").chunk(0).slice(0, 1), one(ids, pa.int64()), one(ptr, pa.int64()), one(np.zeros(0, np.int32) if by_row else place.astype(np.int32), pa.int32()), one(col("src") if self.lookup == "map" else np.zeros(0, np.int64), pa.int64()), one(col("src_block"), pa.int32()), one(col("pos"), pa.int32()), one(col("rating").astype(kind.to_pandas_dtype()), kind)],
-            ["dst_block", "ids", "ptr", "dst", "src", "src_block", "pos", "r"],
-        )
+        rating = one(r.astype(number.to_pandas_dtype()), number)
+        if self.layout == "tuples":
+            rows = pa.StructArray.from_arrays([pa.array(dst), pa.array(src), pa.array(r.astype(np.float64))], ["dst", "src", "rating"])
+            return [pa.ListArray.from_arrays(pa.array([0, len(rows)], pa.int32()), rows)]
+        if self.layout in ("arrays", "sorted"):
+            return [one(dst, pa.int64()), one(src, pa.int64()), rating]
+        ids, first = np.unique(dst, return_index=True)
+        head = [one(ids, pa.int64()), one(np.append(first, len(dst)).astype(np.int32), pa.int32())]
+        if self.layout == "indexed":
+            return [*head, one(src, pa.int64()), rating]
+        if len(pos) and int(pos.max()) >> bits:
+            raise ValueError(f"a message of over 2**{bits} vectors: use fewer blocks on the other side, or more on this one")
+        addr = (block.astype(np.int64) << bits | pos).astype(np.uint32).view(np.int32)
+        return [*head, one(addr, pa.int32()), rating]
 
     # half-steps
 
-    def _half(self, r: DataFrame, side: dict[str, DataFrame] | None, name: str, dst: Blocker, past: dict, own: DataFrame, it: int) -> DataFrame:
-        src = past[_other(name)]
+    def _half(self, r: DataFrame, side: dict | None, mirrors: dict | None, name: str, dst: Blocker, src_by: Blocker, past: dict, own: DataFrame, it: int) -> DataFrame:
+        src = [t.frame for t in past[_other(name)]]
         if self.arch == "broadcast_all":
             return self._all_on_driver(r, name, dst, src[0], own)
-        if self.arch == "data_parallel":
-            return _as_blocks(self._from_sums(self._broadcast_sums(r, name, src[0]), own), dst, self)
-        if self.join in ("all_to_all", "vertex"):
+        if self.arch in ("data_parallel", "stale_data_parallel"):
+            return _as_blocks(self._from_sums(self._broadcast_sums(r, name, src, it), own), dst, self)
+        if self.join == "all_to_all":
             return _as_blocks(self._from_sums(self._edge_sums(r, name, src[0]), own), dst, self)
-        light = self._block_step(side, dst, src, own, it)
+        if self.join == "vertex":
+            return _as_blocks(self._from_sums(self._mirror_sums(mirrors, name, src[0]), own), dst, self)
+        light = self._block_step(side, dst, src_by, src, own, it)
         if "heavy" not in side:
             return light
         heavy = self._from_sums(self._edge_sums(side["heavy"], name, src[0]), own)
@@ -188,72 +285,172 @@ class BlockALS:
             return sweep_rows(g, h, own, self.lam, self.inner)
         return solve_rows(g, h, self.lam, self.reg, n)
 
-    def _block_step(self, side: dict[str, DataFrame], dst: Blocker, src: list[DataFrame], own: DataFrame, it: int) -> DataFrame:
-        k, me = self.rank, self
-        factor = pa.float32() if self.dtype == "float" else pa.float64()
-        kind = "float" if self.dtype == "float" else "double"
+    def messages(self, links: DataFrame, src: list[DataFrame], it: int = 1) -> DataFrame:
+        """(dst_block, src_block, chunk, ids, f): for each pair of blocks the vectors that the destination needs, once,
+        from one copy of the source's chunk. Links and factors lie together already."""
+        stale, ages = self.staleness, len(src)
+        k, by_id, number = self.rank, self.layout != "encoded", pa.float32() if self.dtype == "float" else pa.float64()
 
         def gather(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for batch in batches:
                 for i in range(len(batch)):
-                    f = batch.column("f")[i].values.to_numpy().reshape(-1, k)
-                    places = batch.column("locals")[i].values.to_numpy()
-                    ids = batch.column("src_ids")[i].values.to_numpy()[places] if me.lookup == "map" else np.zeros(0, np.int64)
-                    yield pa.RecordBatch.from_arrays([batch.column("dst_block").slice(i, 1), batch.column("src_block").slice(i, 1), pa.array([ids], pa.list_(pa.int64())), pa.array([f[places].ravel()], pa.list_(factor))], ["dst_block", "src_block", "ids", "f"])
-
-        if self.staleness:  # block p reads the generation that is (p + round) mod (s + 1) rounds old
-            parts = [g.select("block", "ids", "f", F.lit(a).alias("_age")) for a, g in enumerate(src)]
-            table = parts[0]
-            for p in parts[1:]:
-                table = table.unionAll(p)
-            links = side["links"].withColumn("_age", F.least(F.pmod(F.col("dst_block") + F.lit(it), F.lit(self.staleness + 1)), F.lit(len(src) - 1)))
-            sends = links.join(table.select(F.col("block").alias("src_block"), "_age", F.col("ids").alias("src_ids"), "f"), ["src_block", "_age"])
-        else:
-            sends = side["links"].join(src[0].select(F.col("block").alias("src_block"), F.col("ids").alias("src_ids"), "f"), "src_block")
-        columns = ["dst_block", "src_block", "locals", "f", *(["src_ids"] if self.lookup == "map" else [])]
-        messages = sends.select(*columns).mapInArrow(gather, f"dst_block int, src_block int, ids array<long>, f array<{kind}>")
-        if self.solver == "ccd":
-            inblocks = side["in"].join(own.select(F.col("block").alias("dst_block"), F.col("ids").alias("own_ids"), F.col("f").alias("own")), "dst_block")
-        else:
-            inblocks = side["in"]
+                    get = lambda c: batch.column(c)[i].values.to_numpy()
+                    f, ids, locals_, to, n = get("f").reshape(-1, k), get("src_ids"), get("locals"), get("to"), get("n")
+                    # several generations: those destinations that read this one
+                    mine = np.ones(len(to), bool) if not stale else np.minimum((to + it) % (stale + 1), ages - 1) == batch.column("age")[i].as_py()
+                    ends = np.cumsum(n)
+                    for b, lo, hi in zip(to[mine].tolist(), (ends - n)[mine].tolist(), ends[mine].tolist(), strict=True):
+                        at = locals_[lo:hi]
+                        yield pa.RecordBatch.from_arrays([pa.array([b], pa.int32()), batch.column("src_block").slice(i, 1), batch.column("chunk").slice(i, 1), pa.array([ids[at] if by_id else ids[:0]], pa.list_(pa.int64())), pa.array([f[at].ravel()], pa.list_(number))], ["dst_block", "src_block", "chunk", "ids", "f"])
+
+        out = None
+        for age, table in enumerate(src):  # block p reads the generation that is (p + round) mod (s + 1) rounds old
+            there = table.select(F.col("block").alias("src_block"), F.col("chunk").alias("_chunk"), F.col("ids").alias("src_ids"), "f")
+            # equal chunks by a difference: the key of the join stays the block alone, by which both are bucketed
+            sends = links.join(there.hint("merge"), "src_block").where(F.col("chunk") - F.col("_chunk") == 0).select("src_block", "chunk", "to", "n", "locals", "src_ids", "f", F.lit(age).alias("age"))
+            part = sends.mapInArrow(gather, f"dst_block int, src_block int, chunk int, ids array<long>, f array<{self._number()}>")
+            out = part if out is None else out.unionAll(part)
+        return out
+
+    def _block_step(self, side: dict[str, Bucketed], dst: Blocker, src_by: Blocker, src: list[DataFrame], own: DataFrame, it: int) -> DataFrame:
+        k, me, number = self.rank, self, pa.float32() if self.dtype == "float" else pa.float64()
+        messages = self.messages(side["links"].frame, src, it)
+        inblocks, descends = side["in"].frame, self.solver == "ccd"
+        if descends:  # a block's own factors come with its first chunk
+            mine = own.select(F.col("block").alias("dst_block"), F.col("chunk").alias("own_chunk"), F.col("ids").alias("own_ids"), F.col("f").alias("own"), F.col("change") if "change" in own.columns else F.lit(None).cast("array<float>").alias("change"))
+            inblocks = inblocks.hint("merge").join(mine, (inblocks["dst_block"] == mine["dst_block"]) & (inblocks["chunk"] < 1), "left").drop(mine["dst_block"])
+        groups = self._groups(src[0]) if self.max_corr is not None else None
+        bits = address_bits(src_by.blocks)
+        schema = pa.schema([("block", pa.int32()), ("chunk", pa.int32()), ("ids", pa.list_(pa.int64())), ("f", pa.list_(number)), *([("change", pa.list_(pa.float32()))] if descends else []), ("error", pa.float64()), ("n", pa.int64()), ("square", pa.float64()), ("peak", pa.int64())])
 
         def solve(key: tuple, left: pa.Table, right: pa.Table) -> pa.Table:
             if not left.num_rows:
-                return pa.table([pa.array([], t) for t in (pa.int32(), pa.list_(pa.int64()), pa.list_(factor), pa.float64(), pa.int64(), pa.float64())], ["block", "ids", "f", "error", "n", "square"])
-            one = lambda c: left.column(c).combine_chunks()[0].values.to_numpy(zero_copy_only=False)
-            ids, ptr, dst_, block, pos, r = (one(c) for c in ("ids", "ptr", "dst", "src_block", "pos", "r"))
-            base, parts, at = np.zeros(int(block.max(initial=0)) + 1, np.int64), [], 0
-            for b, f in zip(right.column("src_block").to_pylist(), right.column("f").combine_chunks(), strict=True):
-                m = f.values.to_numpy().reshape(-1, k)
-                base[b] = at
-                at += len(m)
-                parts.append(m)
-            received = np.concatenate(parts)
-            if me.lookup == "map":
-                place = {i: n for n, i in enumerate(i for m in right.column("ids").to_pylist() for i in m)}
-                index = np.fromiter((place[i] for i in one("src").tolist()), np.int64, len(r))
+                return schema.empty_table()
+            left, right = left.sort_by("chunk"), right.sort_by([("src_block", "ascending"), ("chunk", "ascending")])
+            rows = np.flatnonzero(np.diff(left.column("chunk").to_numpy(), prepend=-1))  # one of each chunk
+            ids, ptr, source, r, where = me._read(left.take(pa.array(rows)))
+            received = right.column("f").combine_chunks().flatten().to_numpy().reshape(-1, k)
+            if me.layout == "encoded":
+                block, size = right.column("src_block").to_numpy(), right.column("f").combine_chunks().value_lengths().to_numpy() // k
+                base = np.zeros(src_by.blocks, np.int64)
+                first = np.unique(block, return_index=True)
+                base[first[0]] = (np.cumsum(size) - size)[first[1]]
+                addr = source.view(np.uint32)
+                index = base[addr >> np.uint32(bits) if bits < 32 else np.zeros(len(addr), np.int64)] + (addr & np.uint32((1 << bits) - 1))
             else:
-                index = base[block] + pos
-            mode = "whole" if me.layout in ("tuples", "arrays") else me.mode
-            g, h = normal_equations(received, index, ptr, r, mode, dst_ if mode == "whole" and len(dst_) else None)
-            before = None
-            if me.solver == "ccd":
-                own_ids, own_f = one("own_ids"), one("own").reshape(-1, k)
-                before = own_f[np.searchsorted(own_ids, ids)]
-            x = me._solved(g, h, np.diff(ptr), before).astype(factor.to_pandas_dtype())
-            y, values = x.astype(np.float64), r.astype(np.float64)
-            error = float(values @ values - 2 * np.einsum("nk,nk->", y, h) + np.einsum("na,nab,nb->", y, g, y))
-            return pa.table({"block": pa.array([key[0].as_py()], pa.int32()), "ids": pa.array([ids], pa.list_(pa.int64())), "f": pa.array([x.ravel()], pa.list_(factor)), "error": pa.array([error]), "n": pa.array([len(r)], pa.int64()), "square": pa.array([float((y * y).sum())])})
-
-        return inblocks.groupBy("dst_block").cogroup(messages.repartition(dst.blocks, "dst_block").groupBy("dst_block")).applyInArrow(solve, f"block int, ids array<long>, f array<{kind}>, error double, n long, square double")
+                there = right.column("ids").combine_chunks().flatten().to_numpy()
+                if me.lookup == "map":
+                    place = {x: n for n, x in enumerate(there.tolist())}
+                    index = np.fromiter((place[x] for x in source.tolist()), np.int64, len(source))
+                else:
+                    order = np.argsort(there, kind="stable")
+                    index = order[np.searchsorted(there[order], source)]
+            if where is not None:  # ratings that aren't sorted by row: their systems are formed all at once
+                g, h = normal_equations(received, index, np.append(0, np.cumsum(np.bincount(where, minlength=len(ids)))), r, "whole", where)
+                order = np.argsort(where, kind="stable")
+                index, r, where = index[order], r[order], where[order]
+                ptr = np.append(0, np.cumsum(np.bincount(where, minlength=len(ids))))
+                if not descends:
+                    x = solve_rows(g, h, me.lam, me.reg, np.diff(ptr))
+                    values = r.astype(np.float64)
+                    error, peak = float(values @ values - 2 * np.einsum("nk,nk->", x, h) + np.einsum("na,nab,nb->", x, g, x, optimize=True)), g.nbytes + h.nbytes
+            elif not descends:
+                x, error, peak = solved(received, index, ptr, r, me.lam, me.reg, me.mode, me.slice_numbers)
+            changed = []
+            if descends:
+                mine = left.filter(pa.compute.is_valid(left.column("own_ids"))).sort_by("own_chunk")
+                flat = lambda c: mine.column(c).combine_chunks().flatten().to_numpy(zero_copy_only=False)
+                at = np.searchsorted(flat("own_ids"), ids)
+                before, last = flat("own").reshape(-1, k)[at], flat("change")
+                chosen = me._chosen(ids, last[at], it) if me.schedule == "priority" and len(last) else None
+                x, error, peak = descended(received, index, ptr, r, before, me.lam, me.reg, me.inner, groups, chosen, me.slice_numbers)
+                moved = np.abs(x - before).max(axis=1, initial=0.0)
+                changed = [(moved if chosen is None else np.where(chosen, moved, last[at])).astype(np.float32)]
+            return _chunks_of(key[0].as_py(), ids, x.astype(number.to_pandas_dtype()), schema, me.factor_rows, changed, {"error": error, "n": len(r), "peak": int(peak)})
+
+        kinds = f"block int, chunk int, ids array<long>, f array<{self._number()}>," + " change array<float>," * descends + " error double, n long, square double, peak long"
+        return inblocks.groupBy("dst_block").cogroup(messages.repartition(dst.blocks, "dst_block").groupBy("dst_block")).applyInArrow(solve, kinds)
+
+    def _read(self, t: pa.Table) -> tuple[np.ndarray, np.ndarray | None, np.ndarray, np.ndarray, np.ndarray | None]:
+        """From a block's chunks: row ids, their pointers, sources (ids or addresses), ratings; and, of unsorted
+        layouts, each rating's row in place of pointers."""
+        flat = lambda c: t.column(c).combine_chunks().flatten()
+        if self.layout == "tuples":
+            rows = flat("rows")
+            dst, src, r = (rows.field(c).to_numpy(zero_copy_only=False) for c in ("dst", "src", "rating"))
+        else:
+            r = flat("r").to_numpy()
+            if self.layout in ("indexed", "encoded"):
+                n = np.concatenate([np.diff(p.values.to_numpy()) for p in t.column("ptr").combine_chunks()])
+                return flat("ids").to_numpy(), np.append(0, np.cumsum(n, dtype=np.int64)), flat("src" if self.layout == "indexed" else "addr").to_numpy(), r, None
+            dst, src = flat("dst").to_numpy(), flat("src").to_numpy()
+        ids, where = np.unique(dst, return_inverse=True)
+        if self.layout == "sorted":
+            return ids, np.append(0, np.cumsum(np.bincount(where, minlength=len(ids)))), src, r, None
+        return ids, None, src, r, where
+
+    def _chosen(self, ids: np.ndarray, change: np.ndarray, it: int) -> np.ndarray:
+        """The ``share`` of a block's rows that changed most, ties to the smaller id, and a tenth of the others by a hash of id and round."""
+        top = np.lexsort((ids, -change))[: int(np.ceil(len(ids) * self.share))]
+        draw = (ids.astype(np.uint64) + np.uint64(it)) * np.uint64(0x9E3779B97F4A7C15)
+        draw = (draw ^ (draw >> np.uint64(29))) * np.uint64(0xBF58476D1CE4E5B9)
+        out = (draw >> np.uint64(32)) % np.uint64(10) == 0
+        out[top] = True
+        return out
+
+    def _groups(self, src: DataFrame) -> list[list[int]]:
+        """Features in groups that may be updated together: none is correlated by more than ``max_corr`` with another of its group."""
+        from .baselines import independent
+
+        k = self.rank
+
+        def sums(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            total = np.zeros((k + 1, k + 1))
+            for batch in batches:
+                for x in batch.column("f"):
+                    f = np.column_stack([x.values.to_numpy().reshape(-1, k).astype(np.float64), np.ones(len(x.values) // k)])
+                    total += f.T @ f
+            yield pa.RecordBatch.from_arrays([pa.array([total.tobytes()], pa.binary())], ["s"])
+
+        parts = src.select("f").coalesce(CORR_TASKS).mapInArrow(sums, "s binary").collect()  # CORR_TASKS matrices at most
+        t = np.sum([np.frombuffer(p.s).reshape(k + 1, k + 1) for p in parts], axis=0)
+        n = max(1.0, t[k, k])
+        cov = t[:k, :k] / n - np.outer(t[k, :k], t[k, :k]) / n**2
+        sd = np.sqrt(np.maximum(np.diag(cov), 1e-30))
+        corr = [(str(a), str(b), float(cov[a, b] / sd[a] / sd[b])) for a in range(k) for b in range(a)]
+        left, out = [str(a) for a in range(k)], []
+        while left:
+            group = independent(corr, left, self.max_corr)
+            out.append([int(a) for a in group])
+            left = [a for a in left if a not in group]
+        return out
+
+    # the vertex-centric design
+
+    def _mirrors(self, r: DataFrame, name: str) -> dict[str, Bucketed]:
+        """Ratings dealt to workers by edge, and which source vertices each worker holds a mirror of."""
+        other, w = _other(name), self.workers
+        edges = r.select(F.col(name).alias("id"), F.col(other).alias("src"), "rating", F.pmod(F.xxhash64("user", "item"), F.lit(w)).cast("int").alias("worker"))
+        held = bucketed(edges, f"edges_{name}", w, "worker")
+        return {"edges": held, "mirrors": bucketed(held.frame.select("src", "worker").distinct(), f"mirrors_{name}", w, "src")}
+
+    def _mirror_sums(self, mirrors: dict[str, Bucketed], name: str, src: DataFrame) -> DataFrame:
+        """Gather and apply: each vertex's vector goes once to every worker that holds an edge of it, and the workers' partial sums go to the vertices that they update."""
+        sent = mirrors["mirrors"].frame.join(_flat(src).select(F.col("id").alias("src"), "f"), "src").select("worker", "src", "f")
+        joined = mirrors["edges"].frame.join(sent.repartition(self.workers, "worker").hint("merge"), ["worker", "src"]).select("id", "rating", "f")
+        return joined.mapInArrow(self._part(), self._partial())
 
     def _partial(self) -> str:
         return "id long, n long, g array<double>, h array<double>"
 
     def _edge_sums(self, r: DataFrame, name: str, src: DataFrame) -> DataFrame:
         """One vector per rating: the plain join. Sums are taken before they are shuffled."""
-        other, k = _other(name), self.rank
+        other = _other(name)
         joined = r.join(_flat(src).select(F.col("id").alias(other), "f").hint("shuffle_hash"), other).select(F.col(name).alias("id"), "rating", "f")
+        return joined.mapInArrow(self._part(), self._partial())
+
+    def _part(self):
+        k = self.rank
 
         def part(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for batch in batches:
@@ -261,19 +458,22 @@ class BlockALS:
                     f = batch.column("f").flatten().to_numpy().astype(np.float64).reshape(-1, k)
                     yield _summed(batch.column("id").to_numpy(), f, batch.column("rating").to_numpy())
 
-        return joined.mapInArrow(part, self._partial())
+        return part
 
-    def _broadcast_sums(self, r: DataFrame, name: str, src: DataFrame) -> DataFrame:
-        """The other side's factors at every worker; refused above a size."""
-        other, k = _other(name), self.rank
-        ids, f = _collected(src, k)
-        there = r.sparkSession.sparkContext.broadcast((ids, f))
+    def _broadcast_sums(self, r: DataFrame, name: str, src: list[DataFrame], it: int) -> DataFrame:
+        """The other side's factors at every worker; refused above a size. With staleness s worker p reads the
+        generation that is (p + round) mod (s + 1) rounds old."""
+        other, k, map_ = _other(name), self.rank, self.lookup == "map"
+        there = r.sparkSession.sparkContext.broadcast([_collected(t, k, BROADCAST_BYTES // len(src)) for t in src])
 
         def part(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            ids, f = there.value
+            every = there.value
+            ids, f = every[(TaskContext.get().partitionId() + it) % len(every)]
+            place = {x: n for n, x in enumerate(ids.tolist())} if map_ else None
             for batch in batches:
                 if len(batch):
-                    at = np.searchsorted(ids, batch.column("src").to_numpy())
+                    who = batch.column("src").to_numpy()
+                    at = np.fromiter((place[x] for x in who.tolist()), np.int64, len(who)) if map_ else np.searchsorted(ids, who)
                     yield _summed(batch.column("id").to_numpy(), f[at].astype(np.float64), batch.column("rating").to_numpy())
 
         return r.select(F.col(name).alias("id"), F.col(other).alias("src"), "rating").mapInArrow(part, self._partial())
@@ -352,18 +552,85 @@ def _flat(blocks: DataFrame) -> DataFrame:
     return blocks.select("f", k.alias("k"), F.posexplode("ids").alias("p", "id")).select("id", F.slice("f", (F.col("p") * F.col("k") + 1).cast("int"), F.col("k")).alias("f"))
 
 
-def _as_blocks(flat: DataFrame, blocker: Blocker, options: BlockALS) -> DataFrame:
-    rows = flat.groupBy(blocker("id").alias("block")).agg(F.sort_array(F.collect_list(F.struct("id", "f"))).alias("x"))
-    return rows.select("block", F.transform("x", lambda e: e["id"]).alias("ids"), F.flatten(F.transform("x", lambda e: e["f"])).alias("f"))
-
-
-def _collected(blocks: DataFrame, k: int) -> tuple[np.ndarray, np.ndarray]:
+#: The in-block columns of each layout: (names, types).
+_STORED = {
+    "tuples": (["rows"], "rows array<struct<dst: long, src: long, rating: double>>"),
+    "arrays": (["dst", "src", "r"], "dst array<long>, src array<long>, r array<NUMBER>"),
+    "sorted": (["dst", "src", "r"], "dst array<long>, src array<long>, r array<NUMBER>"),
+    "indexed": (["ids", "ptr", "src", "r"], "ids array<long>, ptr array<int>, src array<long>, r array<NUMBER>"),
+    "encoded": (["ids", "ptr", "addr", "r"], "ids array<long>, ptr array<int>, addr array<int>, r array<NUMBER>"),
+}
+
+
+def _chunked(batches: Iterator[pa.RecordBatch], key: str, most: int, whole: str | None) -> Iterator[tuple[int, int, pa.Table]]:
+    """(key, number, rows) of each key's rows, which come together, in tables of about ``most`` rows; values of ``whole`` aren't cut."""
+    held: list[pa.RecordBatch] = []
+    number = size = 0
+
+    def ready() -> pa.Table:
+        return pa.Table.from_batches(held)
+
+    for batch in batches:
+        block = batch.column(key).to_numpy()
+        cuts = [0, *(np.flatnonzero(np.diff(block)) + 1).tolist(), len(block)]
+        for lo, hi in zip(cuts[:-1], cuts[1:], strict=True):
+            if lo == hi:
+                continue
+            part = batch.slice(lo, hi - lo)
+            if held and held[0].column(key)[0].as_py() != int(block[lo]):
+                yield held[0].column(key)[0].as_py(), number, ready()
+                held, number, size = [], 0, 0
+            held.append(part)
+            size += hi - lo
+            if size > most:
+                t = ready()
+                cut = t.num_rows
+                if whole:
+                    values = t.column(whole).to_numpy()
+                    cut = int(np.flatnonzero(values != values[-1])[-1]) + 1 if (values != values[-1]).any() else 0
+                if cut:
+                    yield int(block[lo]), number, t.slice(0, cut)
+                    rest = t.slice(cut)
+                    held, number, size = rest.to_batches() if rest.num_rows else [], number + 1, rest.num_rows
+    if held:
+        yield held[0].column(key)[0].as_py(), number, ready()
+
+
+def _chunks_of(block: int, ids: np.ndarray, f: np.ndarray, schema: pa.Schema, rows: int, changed: list[np.ndarray], sums: dict) -> pa.Table:
+    """A block's factors as rows of at most ``rows`` ids, so that a vector's chunk follows from its local index; what is summed over the block stands in the first."""
+    out = []
+    for chunk, lo in enumerate(range(0, len(ids), rows)):
+        part = f[lo : lo + rows]
+        y = part.astype(np.float64)
+        row = {"block": block, "chunk": chunk, "ids": ids[lo : lo + rows], "f": part.ravel(), "square": float((y * y).sum())}
+        if changed:
+            row["change"] = changed[0][lo : lo + rows]
+        row |= {c: v if chunk == 0 else type(v)(0) for c, v in sums.items()}
+        out.append(pa.table({n: pa.array([row[n]], schema.field(n).type) for n in schema.names}, schema))
+    return pa.concat_tables(out)
+
+
+def _as_blocks(flat: DataFrame, by: Blocker, options: BlockALS) -> DataFrame:
+    """(block, chunk, ids, f) from (id, f): blocks in chunks, ids rising."""
+    number, k, rows_ = pa.float32() if options.dtype == "float" else pa.float64(), options.rank, options.factor_rows
+    schema = pa.schema([("block", pa.int32()), ("chunk", pa.int32()), ("ids", pa.list_(pa.int64())), ("f", pa.list_(number))])
+
+    def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for block, _, t in _chunked(batches, "block", 1 << 62, None):  # whole blocks: their number bounds them
+            f = t.column("f").combine_chunks().flatten().to_numpy().reshape(-1, k)
+            yield from _chunks_of(block, t.column("id").to_numpy(), f, schema, rows_, [], {}).to_batches()
+
+    rows = flat.select(by("id").alias("block"), "id", "f").repartition(by.blocks, "block").sortWithinPartitions("block", "id")
+    return rows.mapInArrow(pack, f"block int, chunk int, ids array<long>, f array<{options._number()}>")
+
+
+def _collected(blocks: DataFrame, k: int, most: int = BROADCAST_BYTES) -> tuple[np.ndarray, np.ndarray]:
     n = blocks.agg(F.sum(F.size("ids"))).first()[0] or 0
-    if n * (k + 1) * 8 > BROADCAST_BYTES:
+    if n * (k + 1) * 8 > most:
         raise ValueError(f"{n} rows of rank {k} are too many to broadcast; use the model-parallel design")
-    t = blocks.toArrow()
-    ids = np.concatenate([x.values.to_numpy() for x in t.column("ids").combine_chunks()])
-    f = np.concatenate([x.values.to_numpy().reshape(-1, k) for x in t.column("f").combine_chunks()])
+    t = blocks.select("ids", "f").toArrow()
+    ids = np.concatenate([np.zeros(0, np.int64), *[x.values.to_numpy() for x in t.column("ids").combine_chunks()]])
+    f = np.concatenate([np.zeros((0, k)), *[x.values.to_numpy().reshape(-1, k) for x in t.column("f").combine_chunks()]])
     order = np.argsort(ids)
     return ids[order], f[order]
 

@@ -105,7 +105,7 @@ class SGD:
 
         start = BlockALS(rank=k, dtype="double", seed=self.seed)
         degrees = {s: table[s].groupBy("block").agg(F.transform(F.sort_array(F.collect_list(F.struct("local", "deg"))), lambda e: e["deg"]).alias("deg")) for s in table}
-        factors = {s: generation(start._blocks(table[s], s).join(degrees[s], "block"), f"sgd-{s}-0") for s in table}
+        factors = {s: generation(start.first_blocks(table[s], s).join(degrees[s], "block"), f"sgd-{s}-0") for s in table}
         trace = []
         for epoch in range(self.epochs):
             first = dict(factors)

@@ -81,6 +81,71 @@ def sweep_rows(g: np.ndarray, h: np.ndarray, own: np.ndarray, lam: float, inner:
     return x
 
 
+def slices(ptr: np.ndarray, rank: int, limit: int, one: bool = False) -> list[tuple[int, int]]:
+    """Ranges of rows whose systems, and whose gathered vectors, stay within ``limit`` numbers each (or single rows)."""
+    n = len(ptr) - 1
+    if one:
+        return [(i, i + 1) for i in range(n)]
+    out, lo, rows, ratings = [], 0, max(1, limit // (rank * rank)), max(1, limit // rank)
+    while lo < n:
+        hi = min(n, lo + rows, max(lo + 1, int(np.searchsorted(ptr, ptr[lo] + ratings, side="right")) - 1))
+        out.append((lo, hi))
+        lo = hi
+    return out
+
+
+def solved(factors: np.ndarray, index: np.ndarray, ptr: np.ndarray, ratings: np.ndarray, lam: float, reg: str = "plain", mode: str = "bucketed", limit: int = 1 << 22) -> tuple[np.ndarray, float, int]:
+    """The rows' solutions, their squared error, and the bytes of the largest systems held at once.
+
+    ``whole`` holds the systems of all rows, ``sequential`` one, ``bucketed`` a slice of bounded size.
+    """
+    k, n = factors.shape[1], len(ptr) - 1
+    x, error, peak = np.zeros((n, k)), 0.0, 0
+    for lo, hi in [(0, n)] if mode == "whole" else slices(ptr, k, limit, mode == "sequential"):
+        a, b = int(ptr[lo]), int(ptr[hi])
+        r = ratings[a:b].astype(np.float64)
+        g, h = normal_equations(factors, index[a:b], ptr[lo : hi + 1] - a, r, mode)
+        y = x[lo:hi] = solve_rows(g, h, lam, reg, np.diff(ptr[lo : hi + 1]))
+        error += float(r @ r - 2 * np.einsum("nk,nk->", y, h) + np.einsum("na,nab,nb->", y, g, y, optimize=True))
+        peak = max(peak, g.nbytes + h.nbytes)
+    return x, error, peak
+
+
+def descended(factors: np.ndarray, index: np.ndarray, ptr: np.ndarray, ratings: np.ndarray, own: np.ndarray, lam: float, reg: str = "plain", inner: int = 1, groups: list[list[int]] | None = None, chosen: np.ndarray | None = None, limit: int = 1 << 22) -> tuple[np.ndarray, float, int]:
+    """Rows after ``inner`` sweeps over the coordinates, their squared error, and the bytes held at once.
+
+    Residuals are kept up to date, so a sweep takes a multiple of ratings times rank and forms no
+    system. Coordinates of one group are updated together, from the same residuals; rows that are
+    not ``chosen`` stay as they are.
+    """
+    k, n = factors.shape[1], len(ptr) - 1
+    x, error, peak = own.astype(np.float64).copy(), 0.0, 0
+    groups = groups or [[t] for t in range(k)]
+    for lo, hi in slices(ptr, 1, max(1, limit // k)):
+        a, b = int(ptr[lo]), int(ptr[hi])
+        degree = np.diff(ptr[lo : hi + 1])
+        y, starts = x[lo:hi], ptr[lo:hi] - a
+        f = np.ascontiguousarray(factors[index[a:b]].T, dtype=np.float64)
+        e = ratings[a:b].astype(np.float64) - np.einsum("kn,kn->n", np.repeat(y.T, degree, axis=1), f)
+        ridge = lam * (degree if reg == "count" else np.ones(hi - lo))
+        may = np.ones(hi - lo, bool) if chosen is None else chosen[lo:hi]
+        for _ in range(inner):
+            for group in groups:
+                steps = []
+                for t in group:
+                    square = np.add.reduceat(f[t] * f[t], starts)
+                    pull = np.add.reduceat(e * f[t], starts)
+                    total = ridge + square
+                    new = np.divide(pull + square * y[:, t], total, out=np.zeros(hi - lo), where=total > 0)
+                    steps.append(np.where(may, new - y[:, t], 0.0))
+                for t, step in zip(group, steps, strict=True):
+                    y[:, t] += step
+                    e -= np.repeat(step, degree) * f[t]
+        error += float(e @ e)
+        peak = max(peak, 2 * f.nbytes + 2 * e.nbytes)
+    return x, error, peak
+
+
 def sgd_cell(u: np.ndarray, v: np.ndarray, users: np.ndarray, items: np.ndarray, ratings: np.ndarray, rate: float, lam: float, du: np.ndarray, dv: np.ndarray, seed: int) -> None:
     """One pass over a cell's ratings, in place; each step's penalty is lam over the row's degree."""
     for j in np.random.default_rng(seed).permutation(len(ratings)).tolist():

@@ -52,6 +52,104 @@ def test_designs_agree_with_dense_algebra(spark, small, options):
         assert max(np.abs(want[i] - got[i]).max() for i in want) < 1e-8
 
 
+MORE = [{"layout": "tuples", "sort": "quick"}, {"layout": "encoded", "sort": "stable"}, {"join": "vertex", "workers": 3}, {"arch": "data_parallel", "lookup": "map"}, {"layout": "sorted", "lookup": "map"}]
+MORE += [{"chunk_rows": 7, "factor_rows": 2, "user_blocks": 2, "item_blocks": 3, "slice_numbers": 20, "layout": x} for x in ("tuples", "indexed", "encoded")]
+
+
+@pytest.mark.parametrize("options", MORE, ids=str)
+def test_more_designs_agree_with_dense_algebra(spark, small, options):
+    test_designs_agree_with_dense_algebra(spark, small, options)
+
+
+def sweep(rows, u, v, lam, groups):
+    """Coordinate descent by hand over the users, in the order of the groups, each group at once."""
+    out = {i: x.copy() for i, x in u.items()}
+    for i in out:
+        mine = [(v[b], r) for a, b, r in rows if a == i]
+        for group in groups:
+            new = {}
+            for t in group:
+                rest = [r - out[i] @ f + out[i][t] * f[t] for f, r in mine]
+                new[t] = sum(e * f[t] for e, (f, _) in zip(rest, mine, strict=True)) / (lam + sum(f[t] ** 2 for f, _ in mine))
+            for t, x in new.items():
+                out[i][t] = x
+    return out
+
+
+@pytest.mark.parametrize("options", [{"chunk_rows": 7, "factor_rows": 2, "slice_numbers": 9}, {"layout": "arrays"}, {"max_corr": 1.0}, {"max_corr": -1.0}], ids=str)
+def test_descent_updates_residuals_and_groups(spark, small, options):
+    """A round of descent against a plain sweep; features too correlated for one group come one after another."""
+    rows, r = small
+    base = {"rank": 3, "lam": 0.1, "eps": 0.0, "dtype": "double", "solver": "ccd", "user_blocks": 2, "item_blocks": 2}
+    start = BlockALS(**base, max_iter=0).fit(r)
+    u, v = factors(start.user_factors), factors(start.item_factors)
+    one = BlockALS(**base, **options, max_iter=1).fit(r)
+    groups = [[0, 1, 2]] if options.get("max_corr") == 1.0 else [[0], [1], [2]]
+    want = sweep(rows, u, v, 0.1, groups)
+    got = factors(one.user_factors)
+    assert max(np.abs(want[i] - got[i]).max() for i in want) < 1e-9
+    w, g = factors(one.user_factors), factors(one.item_factors)
+    error = sum((x - w[a] @ g[b]) ** 2 for a, b, x in rows) + 0.1 * sum((x**2).sum() for x in (*w.values(), *g.values()))
+    assert abs(one.trace[-1]["objective"] - error) < 1e-6
+
+
+def test_priority_updates_a_share_and_starves_none(spark, small):
+    rows, r = small
+    base = {"rank": 2, "eps": 0.0, "dtype": "double", "solver": "ccd", "user_blocks": 1, "item_blocks": 1}
+    once = BlockALS(**base, max_iter=1).fit(r)
+    before, same = factors(once.user_factors), factors(BlockALS(**base, max_iter=1, schedule="priority").fit(r).user_factors)
+    assert all(np.allclose(before[i], same[i]) for i in before)  # nothing has changed before the first round
+    after = factors(BlockALS(**base, max_iter=2, schedule="priority", share=0.3).fit(r).user_factors)
+    moved = {i for i in before if not np.array_equal(before[i], after[i])}
+    assert len(before) * 0.3 <= len(moved) < len(before)
+    trace = [t["objective"] for t in BlockALS(**base, max_iter=6, schedule="priority", share=0.3).fit(r).trace]
+    assert all(b <= a + 1e-9 for a, b in zip(trace[:-1], trace[1:], strict=True))
+
+
+@pytest.mark.parametrize("options", [{"schedule": "priority"}, {"max_corr": 0.5}, {"solver": "ccd", "join": "all_to_all", "schedule": "priority"}])
+def test_schedules_are_not_ignored(spark, options):
+    with pytest.raises(ValueError, match="schedule"):
+        BlockALS(rank=2, max_iter=1, **options).fit(R.example(spark))
+
+
+def test_stale_workers_read_older_factors(spark, small):
+    _, r = small
+    runs = [BlockALS(rank=2, max_iter=4, eps=0.0, dtype="double", arch="stale_data_parallel", staleness=s).fit(r).trace for s in (0, 1)]
+    exact = BlockALS(rank=2, max_iter=4, eps=0.0, dtype="double").fit(r).trace
+    assert abs(runs[0][-1]["objective"] - exact[-1]["objective"]) < 1e-8
+    assert abs(runs[1][-1]["objective"] - runs[0][-1]["objective"]) > 1e-3  # and they aren't what the fresh ones give
+
+
+def test_systems_stay_within_a_slice(spark):
+    """A block's systems are never held all at once, unless its layout isn't sorted."""
+    n = 3000
+    r = spark.range(n * 4).selectExpr("id % %d as user" % n, "(id * 7) % 50 as item", "cast(id % 5 as double) as rating")
+    rank, limit = 12, 5000
+    peak = {}
+    for mode, layout in (("bucketed", "encoded"), ("sequential", "encoded"), ("whole", "encoded"), ("bucketed", "arrays")):
+        me, clean = BlockALS(rank=rank, user_blocks=2, item_blocks=2, mode=mode, layout=layout, slice_numbers=limit).prepared(r)
+        peak[mode, layout] = me.largest_system(clean)
+    system = (rank * rank + rank) * 8
+    assert peak["sequential", "encoded"] == system
+    assert system <= peak["bucketed", "encoded"] <= limit * 8 * (1 + 1 / rank) + system
+    assert min(peak["whole", "encoded"], peak["bucketed", "arrays"]) > 1000 * system
+
+
+def test_number_of_blocks_follows_the_data(spark, small):
+    _, r = small
+    assert BlockALS(rank=2, chunk_ratings=10).prepared(r)[0].user_blocks >= 7
+    assert BlockALS(rank=2, user_blocks=3, item_blocks=5).prepared(r)[0].item_blocks == 5
+    assert BlockALS(rank=2).prepared(r.limit(0))[0].user_blocks == 1
+
+
+def test_generations_are_dropped(spark, small):
+    _, r = small
+    held = {t.name for t in spark.catalog.listTables()}
+    m = BlockALS(rank=2, max_iter=3, eps=0.0).fit(r, r)
+    assert {t.name for t in spark.catalog.listTables()} == held
+    assert m.user_factors.count() and m.rmse(r) is not None
+
+
 def test_objective_never_rises_and_float_stays_near(spark, small):
     _, r = small
     m = BlockALS(rank=2, max_iter=4, eps=0.0).fit(r, r)

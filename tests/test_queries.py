@@ -71,6 +71,34 @@ def test_block_step_shuffles_only_messages(spark):
     assert "REPARTITION_BY_NUM" in plan and "ENSURE_REQUIREMENTS" not in plan
 
 
+@pytest.mark.parametrize("options", [{}, {"solver": "ccd"}, {"layout": "indexed"}, {"staleness": 1}], ids=str)
+def test_block_step_of_the_engine_moves_messages_alone(spark, options):
+    """With no broadcast joins, as between large tables: in-blocks, links and factors stay where they lie."""
+    from mfblocks.operators.als import BlockALS
+    from mfblocks.plans.blocks import Blocker, address_table
+    from mfblocks.storage import generation
+
+    r = generation(spark.range(400).selectExpr("id % 40 as user", "id % 23 as item", "cast(id % 5 as double) as rating"), "plan")
+    by = {"user": Blocker("hash", 3), "item": Blocker("hash", 5)}
+    me, r = BlockALS(rank=2, user_blocks=3, item_blocks=5, **options).prepared(r)
+    address = {s: address_table(r, s, by[s]) for s in by}
+    start = {s: me._start(address[s], s, by[s]) for s in by}
+    side = me.laid_out(r, "user", by["user"], by["item"], address["item"])
+    held = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        sources = [start["item"].frame] * (1 + me.staleness)
+        step = me._block_step(side, by["user"], by["item"], sources, start["user"].frame, 1)
+        plan = step._jdf.queryExecution().executedPlan().toString()
+        assert plan.count("Exchange") == plan.count("Exchange hashpartitioning(dst_block") == 1, plan
+        assert "REPARTITION_BY_NUM" in plan and plan.count("Bucketed: true") >= 3, plan
+        assert step.agg(F.sum(F.size("ids"))).first()[0] == 40
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", held)
+        for t in (*start.values(), *side.values()):
+            t.drop()
+
+
 def test_scan_is_pruned(spark, tiny):
     plan = R.buy(spark, tiny)._jdf.queryExecution().executedPlan().toString()
     assert "ReadSchema: struct<l_orderkey:bigint,l_partkey:bigint,l_quantity:double>" in plan and "PushedFilters: [IsNotNull" in plan
