@@ -3,8 +3,8 @@
 1. Words and word beginnings that labelled toxic texts have, and others lack, become voters; with
    them go patterns that need no label. The sample of labelled rows is bounded by a parameter.
 2. Every document's votes are counted over the whole corpus. Expectation-maximisation estimates
-   how often each voter fires in either class; voters that still go together within the classes
-   share one vote between them.
+   how often each voter fires in either class, and for voters that go together within the classes
+   how often each fires with and without the one that it goes with most.
 3. A sparse linear classifier on hashed words and word beginnings is trained on the model's
    posterior labels and scores every text.
 """
@@ -30,6 +30,10 @@ DOCUMENTS = np.uint64(0)
 #: Tasks that sum over the vote patterns; each sends one matrix of fixed size.
 TASKS = 16
 ROUNDS = 6
+#: A pair of voters is correlated if twice its log likelihood ratio is above this: a thousandth of the chi-squared with two degrees of freedom.
+PAIR_EVIDENCE = 13.8
+#: Rows that the plain rate counts as in a rate given the parent.
+PAIR_PRIOR = 4.0
 _U = np.uint64
 
 
@@ -104,30 +108,42 @@ def votes_of(data: np.ndarray, at: np.ndarray, lexicon: np.ndarray) -> np.ndarra
         voter, row = order[place[hit]].astype(_U), row[hit]
         np.bitwise_or.at(masks, row, _U(1) << voter)
         masks |= (np.bincount(row, minlength=n) >= 6).astype(_U) << _U(len(lexicon))  # pattern: many votes
-    masks |= (masks == 0).astype(_U) << _U(len(lexicon) + 2)  # pattern: no vote
     marks = np.concatenate([[0], np.cumsum(data == 33)])
     masks |= ((marks[at[1:]] - marks[at[:-1]]) * 200 > np.diff(at)).astype(_U) << _U(len(lexicon) + 1)  # pattern: shouting
     return masks
 
 
 class LabelModel:
-    """Votes given the class: independent but for groups of voters that share one vote.
+    """Votes given the class, with the correlations of pairs of voters.
 
-    A voter that doesn't fire abstains. ``labelled`` says how many labelled rows the first rates
-    stand for; they go on counting as so many rows.
+    Each voter has, in either class, a rate of firing; and, if another voter goes together with it within
+    the classes, two rates: where that one, its parent, fires and where it doesn't. Parents form a
+    forest, that of most mutual information given the class. So a voter that only repeats its parent
+    adds nothing to a posterior, and one that is independent of it adds all its own evidence; that a
+    voter doesn't fire is evidence too.
+
+    ``labelled`` says how many labelled rows the first rates stand for; they go on counting as so many rows.
     """
 
     def __init__(self, p1: np.ndarray, p0: np.ndarray, share: float, labelled: float = 100.0):
         self.p1, self.p0, self.share, self.weight = p1, p0, share, np.ones(len(p1))
         self.first, self.labelled = (p1.copy(), p0.copy(), share), labelled
+        self.parent = np.full(len(p1), -1)
+        self.given = np.stack([np.stack([p, p]) for p in (p0, p1)])  # class, whether the parent fires, voter
 
     def posterior(self, masks: np.ndarray) -> np.ndarray:
-        fired = ((masks[:, None] >> np.arange(len(self.p1), dtype=_U)) & _U(1)).astype(float)
-        logit = np.log(self.share / (1 - self.share)) + fired @ (self.weight * np.log(self.p1 / self.p0))
+        fired = ((masks[:, None] >> np.arange(len(self.p1), dtype=_U)) & _U(1)).astype(bool)
+        yes, no = np.log(self.given[1] / self.given[0]), np.log((1 - self.given[1]) / (1 - self.given[0]))
+        lead = np.where(self.parent >= 0, fired[:, self.parent], False)
+        terms = np.where(fired, np.where(lead, yes[1], yes[0]), np.where(lead, no[1], no[0]))
+        logit = np.log(self.share / (1 - self.share)) + (terms * self.weight).sum(axis=1)
         return 1 / (1 + np.exp(-np.clip(logit, -35, 35)))
 
     def fit(self, patterns: DataFrame, rounds: int = ROUNDS) -> LabelModel:
-        """patterns: (mask long, n long) of all documents. Each round sends sums of fixed size to the driver."""
+        """patterns: (mask long, n long) of all documents. Each round sends sums of fixed size to the driver.
+
+        Until the first round's sums are there, voters that go together in the toxic class share a vote.
+        """
         v = len(self.p1)
         for step in range(rounds):
 
@@ -148,10 +164,48 @@ class LabelModel:
             self.p1 = np.clip((total[1][:v, v] + a1 * self.first[0]) / (n1 + a1), 1e-5, 1 - 1e-5)
             self.p0 = np.clip((total[0][:v, v] + a0 * self.first[1]) / (n0 + a0), 1e-5, 1 - 1e-5)
             self.share = float((n1 + a1) / (n0 + n1 + a1 + a0))
-            if step < 2:
+            if step == 0:
                 self.weight = self._shared(total[1], n1)
+                self.given = np.stack([np.stack([p, p]) for p in (self.p0, self.p1)])
+            else:
+                self.weight = np.ones(v)
+                self._correlate(total)
         return self
 
+    def _correlate(self, total: np.ndarray) -> None:
+        """Parents and rates given them, from the classes' counts of pairs of votes."""
+        v = len(self.p1)
+        rates, n = np.stack([self.p0, self.p1]), total[:, v, v]
+        weight = np.zeros((v, v))  # mutual information given the class
+        cov = np.zeros((v, v))
+        for c in range(2):
+            both = np.clip(total[c, :v, :v] / max(n[c], 1e-9), 0, 1)
+            m = np.clip(np.diag(both), 0, 1)
+            cov += n[c] * (both - np.outer(m, m))
+            for a in (False, True):
+                for b in (False, True):
+                    x = both if a and b else m[:, None] - both if a else m[None, :] - both if b else 1 - m[:, None] - m[None, :] + both
+                    even = np.outer(m if a else 1 - m, m if b else 1 - m)
+                    x = np.maximum(x, 0)
+                    weight += n[c] / max(n.sum(), 1e-9) * np.where((x > 0) & (even > 0), x * np.log(np.where(x > 0, x, 1) / np.where(even > 0, even, 1)), 0.0)
+        # votes that keep apart are no pairs, nor are those that chance explains
+        weight = np.where((cov > 0) & (2 * n.sum() * weight > PAIR_EVIDENCE), weight, 0.0)
+        np.fill_diagonal(weight, 0.0)
+        self.parent, self.given = np.full(v, -1), np.stack([np.stack([p, p]) for p in rates])
+        left, edge, towards = set(range(v)), np.zeros(v), np.full(v, -1)
+        while left:  # a greatest spanning forest, each tree from its most frequent voter on
+            j = max(left, key=lambda i: (edge[i], self.p1[i] * self.share + self.p0[i] * (1 - self.share), -i))
+            left.remove(j)
+            if edge[j] > 0:
+                self.parent[j] = k = towards[j]
+                for c in range(2):
+                    together, lead, own = total[c, j, k], total[c, k, v], total[c, j, v]
+                    self.given[c, 1, j] = (together + PAIR_PRIOR * rates[c, j]) / (lead + PAIR_PRIOR)
+                    self.given[c, 0, j] = (max(own - together, 0) + PAIR_PRIOR * rates[c, j]) / (max(n[c] - lead, 0) + PAIR_PRIOR)
+            better = weight[j] > edge
+            edge, towards = np.where(better, weight[j], edge), np.where(better, j, towards)
+        self.given = np.clip(self.given, 1e-5, 1 - 1e-5)
+
     def _shared(self, t: np.ndarray, n: float) -> np.ndarray:
         """1 over the number of voters that go together with each in the toxic class, itself included."""
         v = len(self.p1)
@@ -171,8 +225,8 @@ def _places(data: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 
 def train(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS) -> tuple[np.ndarray, LabelModel, np.ndarray]:
     lexicon, p1, p0, share = mine(docs, labels, rows)
-    # the patterns' first rates: many votes, shouting, no vote
-    model = LabelModel(np.append(p1, [0.3, 0.02, 0.1]).clip(1e-4, 1 - 1e-4), np.append(p0, [0.001, 0.02, 0.95]).clip(1e-5, 1 - 1e-4), share)
+    # the patterns' first rates: many votes, shouting
+    model = LabelModel(np.append(p1, [0.3, 0.02]).clip(1e-4, 1 - 1e-4), np.append(p0, [0.001, 0.02]).clip(1e-5, 1 - 1e-4), share)
 
     def vote(data: np.ndarray, at: np.ndarray) -> list[np.ndarray]:
         return [votes_of(data, at, lexicon).view(np.int64)]

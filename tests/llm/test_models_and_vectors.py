@@ -91,6 +91,79 @@ def test_label_model_shares_votes():
     assert abs(w[0] - 0.5) < 0.05 and w[2] == 1
 
 
+def by_plain_em(patterns, p1, p0, share, rounds, labelled=100.0):
+    """Expectation-maximisation without correlations, over lists."""
+    first = (p1.copy(), p0.copy(), share)
+    v = len(p1)
+    for _ in range(rounds):
+        n, fires = np.zeros(2), np.zeros((2, v))
+        for mask, count in patterns:
+            bits = np.array([mask >> j & 1 for j in range(v)], float)
+            logit = np.log(share / (1 - share)) + (bits * np.log(p1 / p0) + (1 - bits) * np.log((1 - p1) / (1 - p0))).sum()
+            p = 1 / (1 + np.exp(-logit))
+            n += count * (1 - p), count * p
+            fires += np.outer([count * (1 - p), count * p], bits)
+        a1, a0 = 1 + labelled * first[2], 1 + labelled * (1 - first[2])
+        p1, p0 = (fires[1] + a1 * first[0]) / (n[1] + a1), (fires[0] + a0 * first[1]) / (n[0] + a0)
+        share = (n[1] + a1) / (n.sum() + a1 + a0)
+    return p1, p0, share
+
+
+def planted_votes(copies):
+    """Counts of vote masks of 60,000 rows, a fifth toxic: voters 0, 2, 3 on their own; 1 repeats 0 in ``copies`` of all rows, else fires by itself."""
+    rng = np.random.default_rng(5)
+    n = 60_000
+    toxic = rng.random(n) < 0.2
+    fire = lambda a, b: rng.random(n) < np.where(toxic, a, b)
+    v0, v2, v3 = fire(0.6, 0.1), fire(0.6, 0.05), fire(0.5, 0.03)
+    v1 = np.where(rng.random(n) < copies, v0, fire(0.6, 0.1))
+    mask = v0 * 1 + v1 * 2 + v2 * 4 + v3 * 8
+    return toxic, mask, Counter(mask.tolist())
+
+
+def test_label_model_is_plain_em_without_pairs(spark, monkeypatch):
+    monkeypatch.setattr(toxicity, "PAIR_EVIDENCE", 1e18)
+    _, mask, counts = planted_votes(0.0)
+    start = np.array([0.5, 0.5, 0.5, 0.5]), np.array([0.1, 0.1, 0.1, 0.1]), 0.25
+    m = toxicity.LabelModel(*[x.copy() if isinstance(x, np.ndarray) else x for x in start]).fit(spark.createDataFrame(list(counts.items()), "mask long, n long"), rounds=8)
+    p1, p0, share = by_plain_em(counts.items(), *start, 8)
+    assert np.allclose(m.p1, p1, atol=1e-9) and np.allclose(m.p0, p0, atol=1e-9) and abs(m.share - share) < 1e-9
+
+
+def test_label_model_estimates_planted_correlations(spark):
+    """One voter repeats another in nine rows of ten: the pair is found, its rates too, and the two count less than double."""
+    toxic, mask, counts = planted_votes(0.9)
+    rates = np.array([0.6, 0.6, 0.6, 0.5]), np.array([0.1, 0.1, 0.05, 0.03]), 0.2
+    m = toxicity.LabelModel(*rates).fit(spark.createDataFrame(list(counts.items()), "mask long, n long"), rounds=12)
+    assert frozenset((0, 1)) in {frozenset((j, int(p))) for j, p in enumerate(m.parent) if p >= 0}
+    child = next(j for j in (0, 1) if m.parent[j] == 1 - j)
+    assert abs(m.given[1, 1, child] - 0.96) < 0.06 and m.given[0, 1, child] > 4 * m.p0[child]
+    plain = toxicity.LabelModel(*by_plain_em(counts.items(), *rates, 12))
+    for pattern in (3, 1, 2):
+        truth, found = toxic[mask == pattern].mean(), [x.posterior(np.array([pattern], np.uint64))[0] for x in (m, plain)]
+        assert abs(found[0] - truth) < abs(found[1] - truth)
+
+
+def test_leader_matches_plain_updates():
+    """The regularised leader against the update rule written out weight by weight."""
+    rng = np.random.default_rng(1)
+    alpha, l1 = 0.1, 0.5
+    m = linear.FollowTheLeader(12, alpha=alpha, l1=l1)
+    rows = [(np.unique(rng.integers(0, 12, 5)), float(rng.random() < 0.4)) for _ in range(300)]
+    beta, l2 = m.beta, m.l2
+    z, n = [0.0] * 12, [0.0] * 12
+    weight = lambda i: 0.0 if abs(z[i]) <= l1 else -(z[i] - np.sign(z[i]) * l1) / ((beta + n[i] ** 0.5) / alpha + l2)
+    for at, y in rows:
+        m.learn(at, np.ones(len(at)), y)
+        w = {int(i): weight(int(i)) for i in at}
+        g = 1 / (1 + np.exp(-sum(w.values()))) - y
+        for i, x in w.items():
+            step = ((n[i] + g * g) ** 0.5 - n[i] ** 0.5) / alpha
+            z[i] += g - step * x
+            n[i] += g * g
+    assert np.allclose(m.weights(), [weight(i) for i in range(12)], atol=1e-9)
+
+
 # vectors -----------------------------------------------------------------------------------
 
 
