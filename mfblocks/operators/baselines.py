@@ -7,7 +7,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.hashing import SEED, hash32
@@ -46,12 +46,12 @@ def rank_one_sweeps(r: DataFrame, users: DataFrame, items: DataFrame, rank: int,
     return users, items
 
 
-def priority(before: DataFrame, after: DataFrame, share: float, turn: int = 0, alive: Column | None = None) -> DataFrame:
+def priority(before: DataFrame, after: DataFrame, share: float, turn: int = 0) -> DataFrame:
     """(id, change, why): the share of rows that changed most, and a tenth of the others so that none starves.
 
-    The tenth is drawn by a hash of id and turn, so another one each round; ``alive`` names another choice.
+    The tenth is drawn by a hash of id and turn, so another one each round.
     """
-    alive = F.pmod(hash32("id", F.lit(turn)), F.lit(10)) == 0 if alive is None else alive
+    alive = F.pmod(hash32("id", F.lit(turn)), F.lit(10)) == 0
     change = before.select("id", F.col("f0").alias("_b")).join(after, "id").select("id", F.round(F.abs(F.col("f0") - F.col("_b")), 6).alias("change"))
     n = change.count()
     top = change.orderBy(F.col("change").desc(), "id").limit(int(-(-n * share // 1))).withColumn("why", F.lit("top"))

@@ -12,7 +12,7 @@ from ..operators import baselines as B
 from ..operators import sqlals as A
 from ..operators.als import BlockALS
 from ..sources import ratings as R
-from .base import BUCKET, BUY, LAM, near, query, rounded, sql_als, sql_factors, sql_gram, sql_objective, sql_rmse, sql_score, sql_solve, sql_start
+from .base import BUCKET, BUY, LAM, h32, near, query, rounded, sql_als, sql_factors, sql_gram, sql_objective, sql_rmse, sql_score, sql_solve, sql_start
 
 _K = {k: [f"f{d}" for d in range(k)] for k in (1, 2, 3)}
 
@@ -72,16 +72,17 @@ _objective(1)
 _objective(2)
 
 
-@query("predict_k2", f'with {BUY}, {sql_als("buy", 2, 1)} select r."user", r.item, round({sql_score(2)}, 5) as score from buy r join u1 u on u.id = r."user" join v1 v on v.id = r.item where {BUCKET} = 9')
+@query("predict_k2", f"""with {BUY}, train as (select * from buy where {BUCKET} < 8), {sql_als("train", 2, 1)} select r."user", r.item, round({sql_score(2)}, 5) as score from buy r join u1 u on u.id = r."user" join v1 v on v.id = r.item where {BUCKET} = 9""")
 def predict_k2(spark: SparkSession, d: str) -> DataFrame:
+    """The held-out tenth of the pairs, scored by factors of the training split; ``predict_all_k2`` scores every pair."""
     r = R.buy(spark, d)
-    users, items = A.iterate(r, 2, LAM, 1)[0]
+    users, items = A.iterate(r.where(split_bucket() < 8), 2, LAM, 1)[0]
     return rounded(A.predict(r.where(split_bucket() == 9), users, items, 2), 5, "score").select("user", "item", "score")
 
 
 @query("predict_all_k2", f'with {BUY}, {sql_als("buy", 2, 1)} select r."user", r.item, round({sql_score(2)}, 5) as score from buy r join u1 u on u.id = r."user" join v1 v on v.id = r.item')
 def predict_all_k2(spark: SparkSession, d: str) -> DataFrame:
-    """Every pair of the ratings scored; predict_k2 keeps to the tenth of them that its SQL names."""
+    """Every pair of the ratings, scored by factors of them all."""
     r = R.buy(spark, d)
     users, items = A.iterate(r, 2, LAM, 1)[0]
     return rounded(A.predict(r, users, items, 2), 5, "score").select("user", "item", "score")
@@ -109,7 +110,14 @@ _engine("alljoin_step_k2", join="all_to_all")
 _engine("blockjoin_step_k2", join="block")
 _engine("layout_map_lookup", layout="indexed", lookup="map")
 _engine("layout_unsorted_step", layout="arrays")
-_engine("mapreduce_als_step", arch="data_parallel", cache=False)
+_engine("mapreduce_als_step", arch="data_parallel", cache=False, lookup="map")
+_engine("vertex_step_k2", join="vertex")
+_engine("first_generation_step", arch="stale_data_parallel", staleness=1)
+_engine("layout_tuples_step", layout="tuples")
+_engine("layout_sorted_step", layout="sorted", mode="sequential")
+_engine("layout_indexed_step", layout="indexed")
+_engine("sort_stable_step", sort="stable")
+_engine("chunked_step", chunk_rows=1000, factor_rows=100, slice_numbers=4096)
 
 
 @query("blockjoin_equals_alljoin", f'with {BUY} select count(distinct "user") as users, 0 as differ from buy')
@@ -163,6 +171,29 @@ def ccd_k2_sweep(spark: SparkSession, d: str) -> DataFrame:
     return rounded(B.rank_one_sweeps(r, A.start(r, "user", 2), A.start(r, "item", 2), 2, LAM)[1], 4, "f0", "f1")
 
 
+def _sql_block_sweep() -> str:
+    """One half-step of descent in blocks: both coordinates of the users, from residuals that the first has changed."""
+    e = lambda t: f"(rating - x.f{1 - t} * y.f{1 - t})"
+    step = lambda name, users, t: f"""{name} as (select x.id, sum({e(t)} * y.f{t}) / ({LAM}e0 + sum(y.f{t} * y.f{t})) as nf from buy r join {users} x on x.id = r."user" join v0 y on y.id = r.item group by 1)"""
+    parts = [sql_start("v0", "buy", "item", 2), sql_start("x0", "buy", "user", 2), step("a", "x0", 0)]
+    parts += ["x1 as (select x0.id, nf as f0, f1 from x0 join a on a.id = x0.id)", step("b", "x1", 1), "x2 as (select x1.id, f0, nf as f1 from x1 join b on b.id = x1.id)"]
+    return ", ".join(parts)
+
+
+@query("ccd_block_half_k2", f"with {BUY}, {_sql_block_sweep()} {sql_factors('x2', 2)}")
+def ccd_block_half(spark: SparkSession, d: str) -> DataFrame:
+    """The engine's coordinate descent over residuals, after the users' half-step."""
+    f = BlockALS(rank=2, max_iter=1, dtype="double", solver="ccd").fit(R.buy(spark, d)).user_factors
+    return f.select("id", *[near(F.col("f")[i], 5).alias(f"f{i}") for i in range(2)])
+
+
+@query("ccd_dependent_half_k2", f"with {BUY}, {_sql_block_sweep()} {sql_factors('x2', 2)}")
+def ccd_dependent_half(spark: SparkSession, d: str) -> DataFrame:
+    """The same with the dependency filter at its strictest: no two features are updated together, so nothing differs."""
+    f = BlockALS(rank=2, max_iter=1, dtype="double", solver="ccd", max_corr=-1.0).fit(R.buy(spark, d)).user_factors
+    return f.select("id", *[near(F.col("f")[i], 5).alias(f"f{i}") for i in range(2)])
+
+
 @query("ccd_stale1", f"with {BUY}, {_CCD1}, {sql_gram('gu1', 'buy', 'v0', 'user', 1)}, {sql_solve('u1', 'gu1', 1)}, {sql_gram('gv1', 'buy', 'x0', 'item', 1)}, {sql_solve('v1', 'gv1', 1)}, {sql_gram('gu2', 'buy', 'v1', 'user', 1)}, {sql_solve('u2', 'gu2', 1)} {sql_factors('u2', 1)}")
 def ccd_stale1(spark: SparkSession, d: str) -> DataFrame:
     """Both sides of round one read the start; users of round two read round one's items."""
@@ -172,11 +203,11 @@ def ccd_stale1(spark: SparkSession, d: str) -> DataFrame:
 
 
 @query("sched_priority", f"""with {BUY}, {sql_als('buy', 1, 2)}, c as (select u1.id, abs(u2.f0 - u1.f0) as change from u1 join u2 on u1.id = u2.id), q as (select *, row_number() over (order by round(change, 6) desc, id) as place, count(*) over () as n from c)
-select id, round(change, 6) as change, case when place <= ceil(n * 0.2e0) then 'top' else 'kept alive' end as why from q where place <= ceil(n * 0.2e0) or id % 10 = 0""")
+select id, round(change, 6) as change, case when place <= ceil(n * 0.2e0) then 'top' else 'kept alive' end as why from q where place <= ceil(n * 0.2e0) or {h32("id || ':0'")} % 10 = 0""")
 def sched_priority(spark: SparkSession, d: str) -> DataFrame:
-    """The rows kept alive are those that the SQL names; by itself the operator draws them anew each round."""
+    """The rows that changed most, and those of the others that a hash of id and round keeps alive."""
     rounds = A.iterate(R.buy(spark, d), 1, LAM, 2)
-    return B.priority(rounds[0][0], rounds[1][0], 0.2, alive=F.col("id") % 10 == 0)
+    return B.priority(rounds[0][0], rounds[1][0], 0.2)
 
 
 @query("feature_corr", f"with {BUY}, {sql_als('buy', 3, 1)} select 'f0' as a, 'f1' as b, round(corr(f0, f1), 4) as corr from v1 union all select 'f0', 'f2', round(corr(f0, f2), 4) from v1 union all select 'f1', 'f2', round(corr(f1, f2), 4) from v1")

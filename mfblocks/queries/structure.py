@@ -8,10 +8,13 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.hashing import address_bits, block_of, encode_address, local_of, register
+from ..operators.als import BlockALS
 from ..operators.layouts import LAYOUTS, explode_encoded, layout
 from ..plans import cost as C
 from ..plans.blocks import Blocker, address_table, addressed, balance, in_links, out_links, partition_ratings
 from ..sources import ratings as R
+from ..storage import generation
+from ..workloads import shipped_bytes, stored_bytes
 from .base import BUY, EVENT, EXAMPLE, SUPPLY, near, query
 
 MOD4 = Blocker("mod", 4)
@@ -200,13 +203,13 @@ def _ways(view: str) -> str:
 @query("comm_block", f"with {BUY} {_ways('buy')}")
 def comm_block(spark: SparkSession, d: str) -> DataFrame:
     """Rank 10 in single precision."""
-    r = R.buy(spark, d)
+    r = generation(R.buy(spark, d), "comm")
     return reduce(DataFrame.unionAll, [C.shipped_block(r, s, Blocker("mod", b)).select(F.lit(s).alias("side"), F.lit(b).alias("b"), "vectors", (F.col("vectors") * 40).alias("bytes")) for b in (4, 10, 50) for s in ("item", "user")])
 
 
 @query("comm_block_supply", f"with {SUPPLY} {_ways('supply')}")
 def comm_block_supply(spark: SparkSession, d: str) -> DataFrame:
-    r = R.supply(spark, d)
+    r = generation(R.supply(spark, d), "comm")
     return reduce(DataFrame.unionAll, [C.shipped_block(r, s, Blocker("mod", b)).select(F.lit(s).alias("side"), F.lit(b).alias("b"), "vectors", (F.col("vectors") * 40).alias("bytes")) for b in (4, 10, 50) for s in ("item", "user")])
 
 
@@ -274,10 +277,52 @@ def _sql_storage(layout_: str) -> str:
 
 @query("storage_table", f"with {BUY} " + " union all ".join(_sql_storage(x) for x in LAYOUTS))
 def storage_table(spark: SparkSession, d: str) -> DataFrame:
-    r, b = R.buy(spark, d), Blocker("mod", 10)
+    r, b = generation(R.buy(spark, d), "storage"), Blocker("mod", 10)
     return reduce(DataFrame.unionAll, [C.storage(r, x, b, b, 10).select(F.lit(x).alias("layout"), "kind", "link_bytes", "vector_bytes") for x in LAYOUTS])
 
 
+def _sql_stored(view: str, layout_: str, b: int) -> str:
+    size = {"tuples": "n * 24", "arrays": "n * 20", "sorted": "n * 20", "indexed": "n * 12 + rows * 8 + (rows + 1) * 4", "encoded": "n * 8 + rows * 8 + (rows + 1) * 4"}[layout_]
+    out = []
+    for s, c, o in (("user", '"user"', "item"), ("item", "item", '"user"')):
+        out.append(f"select '{view}' as view, {b} as b, '{layout_}' as layout, '{s}_in' as kind, cast(sum({size}) as bigint) as bytes from (select count(*) as n, count(distinct {c}) as rows from {view} group by {c} % {b})")
+        out.append(f"select '{view}', {b}, '{layout_}', '{s}_out', (select count(*) from (select distinct {c}, {o} % {b} from {view})) * 4 + (select count(*) from (select distinct {c} % {b}, {o} % {b} from {view})) * 8 + (select count(distinct {c}) * 48 from {view})")
+    return " union all ".join(out)
+
+
+@query("storage_stored", f"with {BUY}, {SUPPLY} " + " union all ".join([_sql_stored("buy", x, 4) for x in LAYOUTS] + [_sql_stored(v, x, b) for v, x, b in (("buy", "encoded", 10), ("supply", "tuples", 4), ("supply", "encoded", 4))]))
+def storage_stored(spark: SparkSession, d: str) -> DataFrame:
+    """Bytes of the arrays that the engine's tables hold, counted in the stored tables: each layout, both views."""
+    todo = [("buy", x, 4) for x in LAYOUTS] + [("buy", "encoded", 10), ("supply", "tuples", 4), ("supply", "encoded", 4)]
+    views = {v: generation(f(spark, d), v) for v, f in (("buy", R.buy), ("supply", R.supply))}
+    rows = [(v, b, x, kind, n) for v, x, b in todo for kind, n, _ in stored_bytes(views[v], x, b, 10)]
+    return spark.createDataFrame(rows, "view string, b int, layout string, kind string, bytes long")
+
+
+@query("storage_files")
+def storage_files(spark: SparkSession, d: str) -> DataFrame:
+    """Bytes of the same tables as files, deflated."""
+    r = generation(R.buy(spark, d), "buy")
+    return spark.createDataFrame([(x, kind, n) for x in ("tuples", "encoded") for kind, _, n in stored_bytes(r, x, 4, 10)], "layout string, kind string, file_bytes long")
+
+
+@query("comm_measured")
+def comm_measured(spark: SparkSession, d: str) -> DataFrame:
+    """Vectors that a users' half-step ships by each join at 4 blocks, counted, and the bytes that Spark's shuffles wrote."""
+    return spark.createDataFrame(shipped_bytes(generation(R.buy(spark, d), "buy"), 10, 4), "plan string, vectors long, vector_bytes long, shuffle_bytes long")
+
+
+@query("peak_systems", f"""with {BUY} select 'bucketed' as mode, 'whole block' as held, max(n) * 880 as bytes from (select count(distinct "user") as n from buy group by "user" % 4) union all select 'sequential', 'one row', 880""")
+def peak_systems(spark: SparkSession, d: str) -> DataFrame:
+    """Bytes of the largest systems that a rank-10 half-step held at once: of unsorted blocks all rows', of sorted ones as many as wanted."""
+    r = generation(R.buy(spark, d), "buy")
+    rows = []
+    for mode, layout_, held in (("bucketed", "arrays", "whole block"), ("sequential", "encoded", "one row")):
+        me, clean = BlockALS(rank=10, user_blocks=4, item_blocks=4, assigner="mod", mode=mode, layout=layout_).prepared(r)
+        rows.append((mode, held, me.largest_system(clean)))
+    return spark.createDataFrame(rows, "mode string, held string, bytes long")
+
+
 @query("peak_memory", f"with {BUY} select max(n) * 520 as unsorted_bytes, 520 as sorted_bytes from (select count(distinct item) as n from buy group by item % 10)")
 def peak_memory(spark: SparkSession, d: str) -> DataFrame:
     return C.peak_memory(R.buy(spark, d), "item", Blocker("mod", 10), 10)
