@@ -9,10 +9,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..storage import generation
 from .als import FactorModel
 from .kernels import normal_equations, solve_rows
 
+#: Ids of a pack, and packs whose bounds are listed at most.
 BLOCK = 4096
+MOST_PACKS = 1 << 20
 
 
 def with_fallback(model: FactorModel, pairs: DataFrame, train: DataFrame) -> DataFrame:
@@ -24,40 +27,96 @@ def with_fallback(model: FactorModel, pairs: DataFrame, train: DataFrame) -> Dat
 
 
 def _packs(factors: DataFrame, name: str) -> DataFrame:
-    """Rows (<name>ids, <name>f, <name>more) of at most BLOCK ids each."""
+    """Rows (<name>ids, <name>f, <name>more, <name>top) of at most BLOCK ids each, with the greatest length of their factors."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for lo in range(0, len(batch), BLOCK):
                 part = batch.slice(lo, BLOCK)
-                data = [part.column("id").to_numpy().astype("<i8"), part.column("f").flatten().to_numpy().astype("<f8"), part.column("more").to_numpy().astype("<i8")]
-                yield pa.RecordBatch.from_arrays([pa.array([x.tobytes()]) for x in data], [f"{name}ids", f"{name}f", f"{name}more"])
+                f = part.column("f").flatten().to_numpy().astype("<f8")
+                data = [part.column("id").to_numpy().astype("<i8"), f, part.column("more").to_numpy().astype("<i8")]
+                top = float(np.sqrt((f.reshape(len(part), -1) ** 2).sum(axis=1)).max())
+                yield pa.RecordBatch.from_arrays([*[pa.array([x.tobytes()]) for x in data], pa.array([top])], [f"{name}ids", f"{name}f", f"{name}more", f"{name}top"])
 
-    return factors.select("id", "f", "more").mapInArrow(run, f"{name}ids binary, {name}f binary, {name}more binary")
+    return factors.select("id", "f", "more").mapInArrow(run, f"{name}ids binary, {name}f binary, {name}more binary, {name}top double")
 
 
 def recommend(users: DataFrame, items: DataFrame, k: int, seen: DataFrame | None = None) -> DataFrame:
     """(user, rank, item, score): the k best items of every user, pairs in ``seen`` left out.
 
-    Both sides come in packs of bounded size, and each pair of packs meets in one matrix product, of
-    which only a user's best leave: k, and as many more as the user has seen.
+    Items come in packs by falling length of their factors. All users meet the first pack; its scores
+    then say which of the others can still hold an answer (an inner product is at most the product of
+    the lengths), and users travel to those alone. Of a meeting only a user's best leave: k, and as many
+    more as the user has seen.
     """
+    zero = F.lit(0).cast("long")
     degree = seen.groupBy(F.col("user").alias("id")).agg(F.count("*").alias("more")) if seen is not None else None
-    left = users.join(degree, "id", "left").withColumn("more", F.coalesce("more", F.lit(0)).cast("long")) if seen is not None else users.withColumn("more", F.lit(0).cast("long"))
+    left = users.join(degree, "id", "left").withColumn("more", F.coalesce("more", zero)) if seen is not None else users.withColumn("more", zero)
+    length = F.aggregate("f", F.lit(0.0), lambda s, x: s + x.cast("double") * x.cast("double"))
+    packs = _packs(items.withColumn("more", zero).orderBy(length.desc(), "id"), "i").withColumn("pack", F.monotonically_increasing_id())
+    packs = generation(packs, "item-packs")
+    tops = packs.select("pack", "itop").orderBy(F.col("itop").desc(), "pack").limit(MOST_PACKS + 1).collect()  # a number per BLOCK items
+    if not tops:
+        return users.select(F.col("id").alias("user"), F.lit(1).alias("rank"), F.col("id").alias("item"), F.lit(0.0).alias("score")).limit(0)
+    lead = packs.where(F.col("pack") == tops[0].pack).first()  # BLOCK items at most
+    first = {c: np.frombuffer(lead[f"i{c}"], "<f8" if c == "f" else "<i8") for c in ("ids", "f")}
+    others = [(r.pack, r.itop) for r in tops[1:]] if len(tops) <= MOST_PACKS else None
+
+    def scores(u: np.ndarray, v: np.ndarray, ids: np.ndarray, more: np.ndarray, least: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Places of users and items, and their scores: each user's best of those that reach ``least``."""
+        of, at, out = [], [], []
+        for lo in range(0, len(u), 256):
+            score = u[lo : lo + 256] @ v.T
+            for i, s in enumerate(score):
+                best = _best(s, ids, k + int(more[lo + i]))
+                best = best[s[best] >= least[lo + i]]
+                of.append(np.full(len(best), lo + i))
+                at.append(best)
+                out.append(s[best])
+        return np.concatenate(of), np.concatenate(at), np.concatenate(out)
+
+    def rows_of(batch: pa.RecordBatch) -> Iterator[dict]:
+        for i in range(len(batch)):
+            yield {c: np.frombuffer(v, "<f8" if c in ("uf", "if", "least") else "<i8") if isinstance(v := batch.column(c)[i].as_py(), bytes) else v for c in batch.schema.names}
+
+    def meet_first(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for row in rows_of(batch):
+                u, n = row["uf"].reshape(len(row["uids"]), -1), len(row["uids"])
+                of, at, score = scores(u, first["f"].reshape(len(first["ids"]), -1), first["ids"], row["umore"], np.full(n, -np.inf))
+                # rows come by falling score: the last of a user that has as many as it may need is its bound
+                count = np.bincount(of, minlength=n)
+                full = count >= k + row["umore"]
+                least = np.full(n, -np.inf)
+                least[full] = score[(np.cumsum(count) - 1)[full]]
+                yield pa.RecordBatch.from_pydict({"uids": pa.array([row["uids"].tobytes()]), "uf": pa.array([row["uf"].tobytes()]), "umore": pa.array([row["umore"].tobytes()]), "least": pa.array([least.tobytes()]), "user": pa.array([row["uids"][of]]), "item": pa.array([first["ids"][at]]), "score": pa.array([score])})
+
+    def deal(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for row in rows_of(batch):
+                u = row["uf"].reshape(len(row["uids"]), -1)
+                size = np.sqrt((u * u).sum(axis=1))
+                for pack, top in others:
+                    some = np.flatnonzero(size * top * (1 + 1e-12) >= row["least"])
+                    if len(some):
+                        yield pa.RecordBatch.from_pydict({"pack": pa.array([pack], pa.int64()), "uids": pa.array([row["uids"][some].tobytes()]), "uf": pa.array([u[some].tobytes()]), "umore": pa.array([row["umore"][some].tobytes()]), "least": pa.array([row["least"][some].tobytes()])})
 
     def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for i in range(len(batch)):
-                row = {c: np.frombuffer(batch.column(c)[i].as_py(), "<f8" if c.endswith("f") else "<i8") for c in batch.schema.names}
-                score = row["uf"].reshape(len(row["uids"]), -1) @ row["if"].reshape(len(row["iids"]), -1).T
-                for lo in range(0, len(score), 256):
-                    best = [_best(s, row["iids"], k + m) for s, m in zip(score[lo : lo + 256], row["umore"][lo : lo + 256].tolist(), strict=True)]
-                    flat = np.concatenate(best)
-                    of = np.repeat(np.arange(lo, lo + len(best)), [len(x) for x in best])
-                    yield pa.RecordBatch.from_arrays([pa.array(row["uids"][of]), pa.array(row["iids"][flat]), pa.array(score[of, flat])], ["user", "item", "score"])
-
-    # every user is to meet every item: rows here are packs, not ids
-    scored = _packs(left, "u").crossJoin(_packs(items.withColumn("more", F.lit(0).cast("long")), "i")).mapInArrow(meet, "user long, item long, score double")
+            for row in rows_of(batch):
+                of, at, score = scores(row["uf"].reshape(len(row["uids"]), -1), row["if"].reshape(len(row["iids"]), -1), row["iids"], row["umore"], row["least"])
+                yield pa.RecordBatch.from_arrays([pa.array(row["uids"][of]), pa.array(row["iids"][at]), pa.array(score)], ["user", "item", "score"])
+
+    triples = "user long, item long, score double"
+    met = generation(_packs(left, "u").mapInArrow(meet_first, "uids binary, uf binary, umore binary, least binary, user array<long>, item array<long>, score array<double>"), "first-meeting")
+    pairs = F.explode(F.arrays_zip("user", "item", "score")).alias("x")
+    scored = met.select(pairs).select("x.user", "x.item", "x.score")
+    asks, rest = met.select("uids", "uf", "umore", "least"), packs.where(F.col("pack") != tops[0].pack).select("pack", "iids", "if")
+    if others is None:  # too many packs for a list of their bounds: every user is to meet every pack
+        scored = scored.unionAll(asks.crossJoin(rest).mapInArrow(meet, triples))
+    elif others:
+        sent = asks.mapInArrow(deal, "pack long, uids binary, uf binary, umore binary, least binary")
+        scored = scored.unionAll(sent.join(rest, "pack").mapInArrow(meet, triples))
     if seen is not None:
         scored = scored.join(seen.select("user", "item"), ["user", "item"], "left_anti")
     rank = F.row_number().over(Window.partitionBy("user").orderBy(F.col("score").desc(), "item"))

@@ -215,6 +215,26 @@ def test_recommend_fold_in_similar(spark, small):
     assert all(x.user != x.item for x in similar_items(m.item_factors, 2).collect())
 
 
+def test_recommend_meets_only_packs_that_can_hold_an_answer(spark, monkeypatch):
+    """Many packs of falling lengths against brute force, ties and negative scores included."""
+    from mfblocks.operators import predict
+
+    monkeypatch.setattr(predict, "BLOCK", 4)
+    rng = np.random.default_rng(3)
+    v = {i: np.round(rng.normal(size=3) * (1 + 9 * (i % 7 == 0)), 1) for i in range(60)}
+    u = {i: np.round(rng.normal(size=3), 1) for i in range(15)} | {99: np.zeros(3)}
+    frame = lambda x: spark.createDataFrame([(i, f.tolist()) for i, f in x.items()], "id long, f array<double>").repartition(3)
+    seen = spark.createDataFrame([(i, j) for i in range(15) for j in range(0, 60, 7) if i % 2], "user long, item long")
+    pairs = {(r.user, r.item) for r in seen.collect()}
+    got = {}
+    for r in recommend(frame(u), frame(v), 4, seen).collect():
+        got.setdefault(r.user, []).append((r["rank"], r.item))
+    for i in u:
+        want = sorted((-(u[i] @ v[j]), j) for j in v if (i, j) not in pairs)[:4]
+        scores = [round(-s, 9) for s, _ in want]
+        assert [round(float(u[i] @ v[j]), 9) for _, j in sorted(got[i])] == scores
+
+
 def test_sgd_falls(spark, small):
     _, r = small
     trace = SGD(rank=2, rate=0.02, epochs=4, blocks=2).fit(r)[2]
