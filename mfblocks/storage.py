@@ -40,6 +40,13 @@ def generation(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def discard(df: DataFrame) -> None:
+    """Delete the files of a generation that nothing reads any more."""
+    for folder in {f.rsplit("/", 1)[0] for f in df.inputFiles()}:
+        fs, where = _folder(df.sparkSession, folder)
+        fs.delete(where, True)
+
+
 @dataclass(frozen=True)
 class Bucketed:
     """A generation that keeps its partitioning: a bucketed table in the shared folder, so that joins and groups on its
