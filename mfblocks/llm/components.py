@@ -5,15 +5,15 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import keep
+from .shared import discard, keep
 
 
-def connected_components(edges: DataFrame, rounds: int = 40) -> DataFrame:
+def connected_components(edges: DataFrame, rounds: int = 200) -> DataFrame:
     """(node, root) for every node of the edges (a, b) of longs; the root is the least node that it reaches.
 
     Each round hangs every node's larger neighbours, then its smaller ones and itself, on the
-    least node in sight. Every step reads a table that is kept in the shared folder. Self-loops and
-    repeated edges change nothing.
+    least node in sight. Every step reads a table that is kept in the shared folder; the one before is
+    deleted. Self-loops and repeated edges change nothing.
     """
     edges = keep(edges.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "cc-edges")
     for _ in range(rounds):
@@ -25,6 +25,7 @@ def connected_components(edges: DataFrame, rounds: int = 40) -> DataFrame:
         new = keep(small.select("e.a", "e.b").where("a <> b").distinct(), "cc-edges")
         # a forest of stars: no root hangs on anything, no node on two
         state = new.agg(F.count("*"), F.countDistinct("a")).first()
+        discard(edges)
         edges = new
         if state[0] == state[1] and new.join(new.select(F.col("b").alias("a")).distinct(), "a", "left_semi").isEmpty():
             break

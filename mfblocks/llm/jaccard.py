@@ -1,6 +1,6 @@
 """Exact n-gram Jaccard self-join with the skips that relations between sets allow.
 
-1. Equal shingle sets become one class. A sketch of fixed size counts in how many documents
+1. Equal shingle sets become one class. A sketch of bounded size counts in how many documents
    shingles occur, so that every set can be ordered from its rarest shingle on.
 2. Two sets that reach the threshold share one of the first few shingles of either. Sets of one
    shingle are chained by size; the chains' components hold all links.
@@ -26,8 +26,9 @@ from .textbytes import chunks, mix, shingle_sets
 
 PERCENT = 80
 WORDS = 5
-#: The sketch of document counts has 2**SKETCH_BITS cells.
-SKETCH_BITS = 21
+#: The sketch of document counts has 2**LEAST_CELLS to 2**MOST_CELLS cells, by the number of documents: 128 MB at the driver
+#: at most, and a byte of each cell (two numbers, where lists are dealt) at every task.
+LEAST_CELLS, MOST_CELLS = 21, 24
 #: Estimated documents of a shingle beyond which its list is dealt to several tasks.
 LIST_ROWS = 65_536
 #: Shingles of a component beyond which it is joined in several places.
@@ -59,19 +60,19 @@ def _set_key(sets: np.ndarray, cuts: np.ndarray) -> np.ndarray:
     return np.where(n > 0, mix(total + n.astype(_U)) | _U(1), _U(0)).view(np.int64)
 
 
-def _cells(sets: np.ndarray) -> np.ndarray:
-    return (sets >> _U(64 - SKETCH_BITS)).astype(np.int64)
+def _cells(sets: np.ndarray, bits: int) -> np.ndarray:
+    return (sets >> _U(64 - bits)).astype(np.int64)
 
 
-def _summaries(docs: DataFrame) -> DataFrame:
+def _summaries(docs: DataFrame, bits: int) -> DataFrame:
     """Rows (doc_id, n, key) of all documents and rows (block, cells) of the sketch, from one scan."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        counts = np.zeros(1 << SKETCH_BITS, np.int32)
+        counts = np.zeros(1 << bits, np.int32)
         for batch in batches:
             for lo, hi, data, at in chunks(batch.column("text")):
                 sets, cuts = shingle_sets(data, at, WORDS)
-                np.add.at(counts, _cells(sets), np.int32(1))
+                np.add.at(counts, _cells(sets, bits), np.int32(1))
                 none = pa.nulls(hi - lo)
                 yield pa.RecordBatch.from_arrays([batch.column("doc_id").slice(lo, hi - lo), pa.array(np.diff(cuts)), pa.array(_set_key(sets, cuts)), none.cast(pa.int32()), none.cast(pa.binary())], ["doc_id", "n", "key", "block", "cells"])
         parts = blocks_of(counts)
@@ -86,8 +87,9 @@ def _prefixes(docs: DataFrame, sketch: np.ndarray) -> DataFrame:
 
     A token's top 8 bits are the logarithm of its cell's count, the rest its hash: one order for all.
     """
-    level = np.minimum(255, np.floor(8 * np.log2(1.0 + sketch))).astype(_U) << _U(56)
-    shared = docs.sparkSession.sparkContext.broadcast(level)  # 2**SKETCH_BITS words
+    bits = len(sketch).bit_length() - 1
+    level = np.minimum(255, np.floor(8 * np.log2(1.0 + sketch))).astype(np.uint8)
+    shared = docs.sparkSession.sparkContext.broadcast(level)  # 2**MOST_CELLS bytes at most
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         level = shared.value
@@ -96,7 +98,7 @@ def _prefixes(docs: DataFrame, sketch: np.ndarray) -> DataFrame:
                 sets, cuts = shingle_sets(data, at, WORDS)
                 n = np.diff(cuts)
                 want = prefix_length(n)
-                tokens = level[_cells(sets)] | (sets >> _U(8))
+                tokens = level[_cells(sets, bits)].astype(_U) << _U(56) | (sets >> _U(8))
                 first = [np.sort(tokens[a:b])[:w] for a, b, w in zip(cuts[:-1], cuts[1:], want, strict=True)]
                 flat = np.concatenate(first) if first else np.zeros(0, _U)
                 lists = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(want)]), pa.int32()), pa.array(flat.view(np.int64)))
@@ -136,7 +138,8 @@ def _list_edges(postings: DataFrame, spread: np.ndarray, percent: int = PERCENT)
     A list that the sketch says is very long is dealt to ``spread`` tasks instead: each of its parts
     hangs its sets on a head per size class, and the heads of neighbouring classes meet.
     """
-    shared = postings.sparkSession.sparkContext.broadcast(spread)  # 2**SKETCH_BITS words
+    bits = len(spread).bit_length() - 1
+    shared = postings.sparkSession.sparkContext.broadcast(spread if spread.max(initial=1) > 1 else None)  # 2**MOST_CELLS words at most
     names = ["token", "key", "n", "at"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -167,7 +170,7 @@ def _list_edges(postings: DataFrame, spread: np.ndarray, percent: int = PERCENT)
     def salted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             token, key = batch.column("token").to_numpy(), batch.column("key").to_numpy()
-            parts = shared.value[((token.view(_U) << _U(8)) >> _U(64 - SKETCH_BITS)).astype(np.int64)]
+            parts = shared.value[((token.view(_U) << _U(8)) >> _U(64 - bits)).astype(np.int64)]
             yield pa.RecordBatch.from_arrays([*[batch.column(c) for c in names], pa.array(np.where(parts > 1, key % parts, -1))], [*names, "salt"])
 
     cold = postings
@@ -398,9 +401,10 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
 
 def _grouped(docs: DataFrame) -> DataFrame:
     """The same, with the class that stands for the component (head_id): components may share their least doc_id."""
-    found = keep(_summaries(docs), "jaccard-sets")
+    bits = max(LEAST_CELLS, min(MOST_CELLS, (8 * docs.count()).bit_length()))
+    found = keep(_summaries(docs, bits), "jaccard-sets")
     slim = found.where("block is null").select("doc_id", "n", "key")
-    sketch = add_blocks(found.where("block is not null").select("block", "cells"), 1 << SKETCH_BITS, "int32")
+    sketch = add_blocks(found.where("block is not null").select("block", "cells"), 1 << bits, "int32")
     classes = keep(slim.where("n > 0 and doc_id is not null").groupBy("key").agg(F.min("doc_id").alias("doc_id"), F.first("n").alias("n")), "jaccard-classes")
     expected = sketch.mean() + 6 * sketch.mean() ** 0.5
     spread = 1 + np.maximum(0, sketch - expected).astype(np.int64) // LIST_ROWS

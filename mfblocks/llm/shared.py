@@ -14,10 +14,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..storage import discard, shared_dir
 from ..storage import generation as keep
-from ..storage import shared_dir
 
-__all__ = ["add_blocks", "apart", "bitmap", "blocks_of", "has_bits", "keep", "places", "set_bits", "shared_dir"]
+__all__ = ["add_blocks", "apart", "bitmap", "blocks_of", "discard", "has_bits", "keep", "places", "set_bits", "shared_dir"]
 
 
 def apart(docs: DataFrame, names: Iterable[str]) -> dict[str, str]:
@@ -69,11 +69,18 @@ def add_blocks(df: DataFrame, cells: int, dtype: str) -> np.ndarray:
     return _merged(df, cells, "add", dtype)
 
 
-def bitmap(df: DataFrame, hashes: str, bits: int = 24) -> np.ndarray:
+#: Bits of a bitmap's place numbers, at least and at most: 64 MB are the bound of what is broadcast.
+LEAST_BITS, MOST_BITS = 20, 29
+
+
+def bitmap(df: DataFrame, hashes: str, bits: int | None = None) -> np.ndarray:
     """A bitmap of 2**bits places, set where the long column ``hashes`` falls: a filter without false negatives.
 
-    Its size is fixed. With more keys than places it only filters less; a join after it decides.
+    Sixteen places a key if nothing is said, within bounds. With more keys than places it only filters
+    less; a join after it decides. df is read twice, so it is to be a kept table.
     """
+    if bits is None:
+        bits = max(LEAST_BITS, min(MOST_BITS, (16 * df.count()).bit_length()))
     size = 1 << (bits - 3)
 
     def mark(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
