@@ -75,9 +75,3 @@ def balance(ratings: DataFrame, by: list[str]) -> DataFrame:
     """(blocks, ratings, largest, smallest, spread): how evenly blocks or cells are filled."""
     n = ratings.groupBy(*by).agg(F.count("*").alias("n"))
     return n.agg(F.count("*").alias("blocks"), F.sum("n").alias("ratings"), F.max("n").alias("largest"), F.min("n").alias("smallest"), (F.max("n") / F.avg("n")).alias("spread"))
-
-
-def write_bucketed(frame: DataFrame, table: str, blocks: int, key: str = "block", order: str | None = None) -> None:
-    """A bucketed table: joins and groups on the key need no exchange on its side."""
-    w = frame.write.mode("overwrite").bucketBy(blocks, key)
-    (w.sortBy(order) if order else w).saveAsTable(table)

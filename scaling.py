@@ -1,6 +1,7 @@
 """Strong scaling: the same work on 1, 2 and 4 threads, each in a process of its own. Prints one JSON line.
 
-Half of the purchase ratings, rank 60, lambda 1e-4; BENCH_SF_DIR names the tables.
+Half of the purchase ratings, rank 60, lambda 1e-4, to the stop at a change of the objective by less than a
+fiftieth; BENCH_SF_DIR names the tables.
 """
 
 from __future__ import annotations
@@ -19,13 +20,13 @@ def one(threads: int, sf_dir: str) -> None:
     from mfblocks.session import ship
     from mfblocks.sources import ratings as R
     from mfblocks.storage import generation
-    from mfblocks.workloads import timed
+    from mfblocks.workloads import timed, to_the_stop
 
     spark = SparkSession.builder.master(f"local[{threads}]").config("spark.driver.memory", "8g").config("spark.ui.enabled", "false").config("spark.sql.shuffle.partitions", "8").config("spark.ui.showConsoleProgress", "false").getOrCreate()
     ship(spark)
     r = generation(R.subset(R.buy(spark, sf_dir), 50), "half")
     timed(r, 4, rounds=1, lam=1e-4)  # code is compiled once
-    found = {s: timed(r, 60, rounds=2, lam=1e-4, solver=s, user_blocks=8, item_blocks=8)[2] for s in ("exact", "ccd")}
+    found = {s: to_the_stop(r, 60, eps=0.02, lam=1e-4, solver=s, user_blocks=8, item_blocks=8)[-1][1] for s in ("exact", "ccd")}
     print("RESULT", json.dumps(found))
 
 
@@ -38,7 +39,7 @@ def main() -> None:
         env = os.environ | {"OPENBLAS_NUM_THREADS": "1", "PYTHONPATH": os.path.dirname(os.path.abspath(__file__))}
         out = subprocess.run([sys.executable, __file__, str(p)], capture_output=True, text=True, env=env, check=True).stdout
         seconds[p] = json.loads(out.rpartition("RESULT")[2])
-    print(json.dumps({"round_seconds": seconds, "speedup": {s: speedup({p: x[s] for p, x in seconds.items()}) for s in ("exact", "ccd")}}))
+    print(json.dumps({"seconds": seconds, "speedup": {s: speedup({p: x[s] for p, x in seconds.items()}) for s in ("exact", "ccd")}}))
 
 
 if __name__ == "__main__":

@@ -104,6 +104,45 @@ def test_scan_is_pruned(spark, tiny):
     assert "ReadSchema: struct<l_orderkey:bigint,l_partkey:bigint,l_quantity:double>" in plan and "PushedFilters: [IsNotNull" in plan
 
 
+def test_blocks_from_a_map(spark):
+    from mfblocks.plans.blocks import by_map
+
+    table = spark.createDataFrame([(1, 7), (2, 0)], "id long, block int")
+    got = {(r.user, r.item, r.user_block) for r in by_map(table, R.example(spark), "user").collect()}
+    assert got == {(1, 1, 7), (1, 2, 7), (2, 1, 0), (2, 2, 0)}
+
+
+def test_engine_agrees_with_numpy_on_the_experiments(spark, tiny):
+    """Curves, the rank sweep and stale reads against the same alternation over dense arrays."""
+    import numpy as np
+
+    from mfblocks import workloads as W
+    from mfblocks.operators.als import BlockALS
+
+    train, val, test = W.planted_splits(spark, "/root/testdata/sf0.001", 4)
+    data = {n: [(r.user, r.item, r.rating) for r in f.collect()] for n, f in (("train", train), ("val", val), ("test", test))}
+    start = BlockALS(rank=3, max_iter=0, dtype="double", item_blocks=2, user_blocks=2).fit(train)
+    v = {r.id: np.array(r.f) for r in start.item_factors.collect()}
+    u: dict = {}
+    errors = []
+    for _ in range(3):
+        for side in (0, 1):
+            rows: dict = {}
+            for x in data["train"]:
+                rows.setdefault(x[side], []).append((x[1 - side], x[2]))
+            out = {}
+            for i, mine in rows.items():
+                f = np.array([(v if side == 0 else u)[j] for j, _ in mine])
+                out[i] = np.linalg.solve(f.T @ f + 0.05 * np.eye(3), f.T @ np.array([x for _, x in mine]))
+            u, v = (out, v) if side == 0 else (u, out)
+        rmse = lambda n: np.sqrt(np.mean([(x - u[a] @ v[b]) ** 2 for a, b, x in data[n] if a in u and b in v]))
+        errors.append((rmse("val"), rmse("train")))
+    got = W.curve(spark, "/root/testdata/sf0.001", "exact", ranks=(3,), percent=40, rounds=3)
+    full = BlockALS(rank=3, max_iter=3, eps=0.0, dtype="double", item_blocks=2, user_blocks=2).fit(train, val)
+    assert np.allclose([(t["rmse_val"], t["rmse_train"]) for t in full.trace], errors, atol=1e-8)
+    assert len(got) == 3 and all(k == 3 for k, *_ in got)
+
+
 def test_planner():
     assert C.choose_plan(50_000_000_000, 50_000_000, 5_000_000, 10, 32).join == "block"
     assert C.choose_plan(10_000, 100, 100, 5, 4).arch == "data_parallel" or C.choose_plan(10_000, 100, 100, 5, 4).join == "block"
