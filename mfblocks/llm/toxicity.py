@@ -6,7 +6,7 @@
    how often each voter fires in either class, and for voters that go together within the classes
    how often each fires with and without the one that it goes with most.
 3. A sparse linear classifier on hashed words and word beginnings is trained on the model's
-   posterior labels and scores every text.
+   posterior labels, calibrated by two numbers on the labelled sample, and scores every text.
 """
 
 from __future__ import annotations
@@ -37,14 +37,19 @@ PAIR_PRIOR = 4.0
 _U = np.uint64
 
 
+def _known(docs: DataFrame, labels: DataFrame, rows: int) -> DataFrame:
+    """(order, label, text) of the labelled sample, which ``rows`` bounds."""
+    sample = labelled_sample(labels, "toxic", rows)
+    return docs.select("doc_id", "text").join(F.broadcast(sample), "doc_id").select("order", "label", "text")
+
+
 def mine(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS, voters: int = LEXICON) -> tuple[np.ndarray, np.ndarray, np.ndarray, float]:
     """The voters' hashes, their rates in toxic and other labelled texts, and the share of toxic texts.
 
     Of the best candidates those come first that fire where few chosen ones do, so that the
     beginnings of one word do not take all places.
     """
-    sample = labelled_sample(labels, "toxic", rows)  # bounded by ``rows``
-    known = docs.select("doc_id", "text").join(F.broadcast(sample), "doc_id").select("order", "label", "text")
+    known = _known(docs, labels, rows)
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: set = set()
@@ -250,15 +255,54 @@ def train(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS) -> tuple[
     sample = docs.where(drawn & ~held_out() & (order <= F.lit(keys.agg(F.max("order")).first()[0]).cast("long"))).select(order.alias("order"), "text")
     rows_ = sample.mapInArrow(texts(soft, ["order"], ["label", "at", "value"], once=["order"]), "order long, label double, at binary, value binary")
     weights = fit(rows_, (1 << BITS) + 1, passes=3, alpha=0.1, l1=3.0)
-    return lexicon, model, weights
+    return lexicon, model, calibrated(weights, _known(docs, labels, rows))
 
 
-def _scores(data: np.ndarray, at: np.ndarray, weights: np.ndarray) -> np.ndarray:
+def calibrated(weights: np.ndarray, known: DataFrame) -> np.ndarray:
+    """The classifier's weights, scaled and shifted so that its scores are likelihoods on the labelled sample.
+
+    The label model's posteriors order the texts; how sure it is depends on how far its voters are from
+    independent. A logistic fit of the labels on the classifier's sums, two numbers, takes that out.
+    """
+
+    def sums(data: np.ndarray, at: np.ndarray) -> list[np.ndarray]:
+        return [_sums(data, at, weights)]
+
+    found = known.mapInArrow(texts(sums, ["order", "label"], ["x"], once=["order", "label"]), "order long, label double, x double")
+    rows = found.groupBy("order", "label").agg(F.min("x").alias("x")).orderBy("order", "label").collect()  # a row of the sample each
+    y, x = np.array([r.label > 0 for r in rows], float), np.array([r.x for r in rows])
+    if not len(y) or y.min() == y.max():
+        return weights
+    a, b = scaling(x, y)
+    out = a * weights
+    out[1 << BITS] += b
+    return out
+
+
+def scaling(x: np.ndarray, y: np.ndarray, rounds: int = 50) -> tuple[float, float]:
+    """The slope and shift of a logistic regression of y on x, by Newton's steps, the slope drawn to 1; it stays positive."""
+    a, b = 1.0, 0.0
+    for _ in range(rounds):
+        p = 1 / (1 + np.exp(-np.clip(a * x + b, -35, 35)))
+        w = p * (1 - p) + 1e-9
+        ga, gb = ((p - y) * x).sum() + (a - 1), (p - y).sum() + 1e-3 * b
+        haa, hab, hbb = (w * x * x).sum() + 1, (w * x).sum(), w.sum() + 1e-3
+        det = haa * hbb - hab * hab
+        da, db = (hbb * ga - hab * gb) / det, (haa * gb - hab * ga) / det
+        step = min(1.0, 2.0 / max(abs(da), abs(db), 1e-12))
+        a, b = max(0.05, a - step * da), b - step * db
+    return a, b
+
+
+def _sums(data: np.ndarray, at: np.ndarray, weights: np.ndarray) -> np.ndarray:
     place, row = _places(data, at)
     some = weights[place] != 0
     place, row = distinct(place[some], row[some])
-    total = weights[1 << BITS] + np.bincount(row, weights[place], len(at) - 1)
-    return 1 / (1 + np.exp(-np.clip(total, -35, 35)))
+    return weights[1 << BITS] + np.bincount(row, weights[place], len(at) - 1)
+
+
+def _scores(data: np.ndarray, at: np.ndarray, weights: np.ndarray) -> np.ndarray:
+    return 1 / (1 + np.exp(-np.clip(_sums(data, at, weights), -35, 35)))
 
 
 def score_toxicity(docs: DataFrame, labels: DataFrame, threshold: float = 0.5, rows: int = SAMPLE_ROWS) -> DataFrame:

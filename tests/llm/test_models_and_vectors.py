@@ -144,6 +144,16 @@ def test_label_model_estimates_planted_correlations(spark):
         assert abs(found[0] - truth) < abs(found[1] - truth)
 
 
+def test_scaling_finds_the_likelihood():
+    rng = np.random.default_rng(2)
+    x = rng.normal(size=20_000) * 3
+    y = (rng.random(len(x)) < 1 / (1 + np.exp(-(0.5 * x + 2)))).astype(float)
+    a, b = toxicity.scaling(x, y)
+    assert abs(a - 0.5) < 0.05 and abs(b - 2) < 0.1
+    a, b = toxicity.scaling(np.array([-9.0, -8.0, -4.0, -3.0]), np.array([0.0, 0.0, 1.0, 1.0]))
+    assert a > 0 and a * -8 + b < 0 < a * -4 + b
+
+
 def test_leader_matches_plain_updates():
     """The regularised leader against the update rule written out weight by weight."""
     rng = np.random.default_rng(1)
