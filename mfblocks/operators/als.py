@@ -104,11 +104,12 @@ class BlockALS:
         size = {s: Blocker(self.assigner, b) for s, b in (("user", me.user_blocks), ("item", me.item_blocks))}
         stored: list[Bucketed] = []
         try:
-            with ThreadPoolExecutor(4) as pool:  # independent jobs share the cluster
+            with ThreadPoolExecutor(8) as pool:  # independent jobs share the cluster
                 address = dict(pool.map(lambda s: (s, generation(address_table(r, s, size[s]), f"address_{s}")), size))
-                sides = dict(pool.map(lambda s: (s, me.laid_out(r, s, size[s], size[_other(s)], address[_other(s)])), size if blocks else ()))
-                factors = dict(pool.map(lambda s: (s, me._start(address[s], s, size[s])), size))
-                mirrors = dict(pool.map(lambda s: (s, me._mirrors(r, s)), size if self.join == "vertex" else ()))
+                first = {s: pool.submit(me._start, address[s], s, size[s]) for s in size}
+                laid = {s: pool.submit(me.laid_out, r, s, size[s], size[_other(s)], address[_other(s)]) for s in (size if blocks else ())}
+                mirrored = {s: pool.submit(me._mirrors, r, s) for s in (size if self.join == "vertex" else ())}
+                factors, sides, mirrors = ({s: f.result() for s, f in x.items()} for x in (first, laid, mirrored))
             stored += [t for side in (*sides.values(), *mirrors.values()) for t in side.values() if isinstance(t, Bucketed)]
             prepared, trace, best, last = time.time() - began, [], None, None
             past, held = {s: [factors[s]] for s in size}, list(factors.values())
@@ -135,7 +136,8 @@ class BlockALS:
                 last = value
             final = best[1] if best else factors
             stored += held
-            return FactorModel(*[generation(_flat(final[s].frame), f"model-{s}") for s in ("user", "item")], me, trace)
+            with ThreadPoolExecutor(2) as pool:
+                return FactorModel(*pool.map(lambda s: generation(_flat(final[s].frame), f"model-{s}"), ("user", "item")), me, trace)
         finally:
             for t in stored:
                 t.drop()
@@ -226,10 +228,10 @@ class BlockALS:
 
         links = placed.select("src_block", F.floor(F.col("local") / self.factor_rows).cast("int").alias("chunk"), "dst_block", "local").distinct()
         links = links.repartition(src.blocks, "src_block").sortWithinPartitions("src_block", "chunk", "dst_block", "local")
-        out: dict = {
-            "in": bucketed(arranged.mapInArrow(pack, schema), f"in_{side}", dst.blocks, "dst_block", dealt=True),
-            "links": bucketed(links.mapInArrow(link, "src_block int, chunk int, to array<int>, n array<int>, locals array<int>"), f"out_{side}", src.blocks, "src_block", dealt=True),
-        }
+        with ThreadPoolExecutor(2) as pool:
+            inside = pool.submit(bucketed, arranged.mapInArrow(pack, schema), f"in_{side}", dst.blocks, "dst_block", True)
+            linked = pool.submit(bucketed, links.mapInArrow(link, "src_block int, chunk int, to array<int>, n array<int>, locals array<int>"), f"out_{side}", src.blocks, "src_block", True)
+            out: dict = {"in": inside.result(), "links": linked.result()}
         if heavy is not None:
             out["heavy"] = generation(heavy, f"heavy-{side}")
         return out

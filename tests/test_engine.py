@@ -38,14 +38,19 @@ def small(spark):
     return rows, spark.createDataFrame(rows, "user long, item long, rating double").cache()
 
 
+@pytest.fixture(scope="module")
+def first(small):
+    """The item factors that every design starts from."""
+    return factors(BlockALS(rank=3, max_iter=0, dtype="double").fit(small[1]).item_factors)
+
+
 OPTIONS = [{}, {"join": "all_to_all"}, {"arch": "data_parallel"}, {"arch": "broadcast_all"}, {"layout": "arrays"}, {"layout": "sorted", "mode": "sequential"}, {"chunk_ratings": 5}, {"layout": "indexed", "lookup": "map"}, {"arch": "data_parallel", "cache": False}, {"assigner": "mod", "user_blocks": 40, "item_blocks": 1}]
 
 
 @pytest.mark.parametrize("options", OPTIONS, ids=str)
-def test_designs_agree_with_dense_algebra(spark, small, options):
+def test_designs_agree_with_dense_algebra(small, first, options):
     rows, r = small
-    start = factors(BlockALS(rank=3, max_iter=0, dtype="double").fit(r).item_factors)
-    u, v = brute(rows, 3, 0.1, 2, start)
+    u, v = brute(rows, 3, 0.1, 2, first)
     m = BlockALS(rank=3, lam=0.1, max_iter=2, eps=0.0, dtype="double", **options).fit(r)
     for want, got in ((u, factors(m.user_factors)), (v, factors(m.item_factors))):
         assert want.keys() == got.keys()
@@ -57,8 +62,8 @@ MORE += [{"chunk_rows": 7, "factor_rows": 2, "user_blocks": 2, "item_blocks": 3,
 
 
 @pytest.mark.parametrize("options", MORE, ids=str)
-def test_more_designs_agree_with_dense_algebra(spark, small, options):
-    test_designs_agree_with_dense_algebra(spark, small, options)
+def test_more_designs_agree_with_dense_algebra(small, first, options):
+    test_designs_agree_with_dense_algebra(small, first, options)
 
 
 def sweep(rows, u, v, lam, groups):
@@ -123,7 +128,7 @@ def test_stale_workers_read_older_factors(spark, small):
 def test_systems_stay_within_a_slice(spark):
     """A block's systems are never held all at once, unless its layout isn't sorted."""
     n = 3000
-    r = spark.range(n * 4).selectExpr("id % %d as user" % n, "(id * 7) % 50 as item", "cast(id % 5 as double) as rating")
+    r = spark.range(n * 4).selectExpr(f"id % {n} as user", "(id * 7) % 50 as item", "cast(id % 5 as double) as rating")
     rank, limit = 12, 5000
     peak = {}
     for mode, layout in (("bucketed", "encoded"), ("sequential", "encoded"), ("whole", "encoded"), ("bucketed", "arrays")):
